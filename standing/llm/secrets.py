@@ -291,3 +291,23 @@ def find_secrets(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     counts = ", ".join(f"n_{b} long" for b in base)
     plain = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     return plain.mapInPandas(run, f"doc_id {kind}, {counts}, base_sha256 string, spans string" + ", redacted string" * with_text)
+
+
+def masked(docs: DataFrame, *, text_col: str = "text", length_col: str = "n_chars", rules: tuple[Rule, ...] = RULES, mark: str = "[SECRET]") -> DataFrame:
+    """docs with secrets of its text masked and, where it has length_col, that column set to the new length of changed texts."""
+    ship_package(docs.sparkSession)
+    has_length = length_col in docs.columns
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame in frames:
+            frame = frame.reset_index(drop=True)
+            texts = [None if not isinstance(t, str) else t for t in frame[text_col]]
+            for i, spans in enumerate(scan(texts, rules)):
+                if spans:
+                    texts[i] = redact(texts[i], spans, mark)
+                    if has_length:
+                        frame.at[i, length_col] = len(texts[i])
+            frame[text_col] = pd.Series(texts, dtype=object)
+            yield frame
+
+    return docs.mapInPandas(run, docs.schema)
