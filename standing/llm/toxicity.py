@@ -10,7 +10,7 @@ Training takes a bounded sample of labelled rows (`sample`, chosen by a hash of
 from __future__ import annotations
 
 import re
-from collections import Counter
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -51,7 +51,7 @@ def features(words: set[str]) -> set[str]:
 class Linear:
     """Weights of features and of the probabilities of earlier categories."""
 
-    weights: dict[str, float]
+    weights: dict
     earlier: np.ndarray
     bias: float
 
@@ -70,24 +70,33 @@ def logistic(z):
     return 1 / (1 + np.exp(-np.clip(z, -35, 35)))
 
 
+def code_of(feature: str) -> int:
+    return zlib.crc32(feature.encode("utf-8", "surrogatepass"))
+
+
 class Table:
-    """The features of the training texts that occur in `least` texts or more, as pairs (row, column)."""
+    """The features of the training texts that occur in `least` texts or more, as pairs (row, column).
+
+    While it is fitted a feature is its 32-bit code, so the driver holds numbers only; texts are lists of words.
+    """
 
-    def __init__(self, sets: list[set[str]], least: int = 3) -> None:
-        count: Counter = Counter()
-        for s in sets:
-            count.update(s)
-        self.names = sorted(f for f, k in count.items() if k >= least)
-        of = {f: j for j, f in enumerate(self.names)}
-        cols = [[of[f] for f in s if f in of] for s in sets]
-        self.row = np.repeat(np.arange(len(sets)), [len(c) for c in cols]).astype(np.int64)
-        self.col = np.array([j for c in cols for j in c], dtype=np.int64)
-        self.n = len(sets)
+    def __init__(self, texts: list[str], least: int = 3) -> None:
+        codes = [np.fromiter(set(map(code_of, features(set(t.split())))), np.uint32) for t in texts]
+        found, count = np.unique(np.concatenate(codes), return_counts=True) if codes else (np.empty(0, np.uint32), np.empty(0, int))
+        self.codes = found[count >= least]
+        cols = []
+        for c in codes:
+            at = np.searchsorted(self.codes, c)
+            at = at[at < len(self.codes)] if not len(self.codes) else np.where(self.codes[np.minimum(at, len(self.codes) - 1)] == c, at, -1)
+            cols.append(at[at >= 0].astype(np.int32))
+        self.row = np.repeat(np.arange(len(texts), dtype=np.int32), [len(c) for c in cols])
+        self.col = np.concatenate(cols) if cols else np.empty(0, dtype=np.int32)
+        self.n = len(texts)
 
 
 def chosen_features(table: Table, rows: np.ndarray, y: np.ndarray, most: int, least: int = 3) -> np.ndarray:
     """Columns that tell most over the given rows, by the smoothed log ratio of shares times the root of their count."""
-    width = len(table.names)
+    width = len(table.codes)
     inside = rows[table.row]
     a = np.bincount(table.col[inside & (y[table.row] > 0)], minlength=width)
     b = np.bincount(table.col[inside & (y[table.row] <= 0)], minlength=width)
@@ -101,7 +110,7 @@ def chosen_features(table: Table, rows: np.ndarray, y: np.ndarray, most: int, le
 def fit_linear(table: Table, rows: np.ndarray, before: np.ndarray, y: np.ndarray, *, most: int, ridge: float = 0.1, steps: int = 300) -> tuple[Linear, np.ndarray]:
     """A model fitted on the given rows, and its margins for all rows. Accelerated gradient steps with a scale per weight."""
     cols = chosen_features(table, rows, y, most)
-    place = np.full(len(table.names), -1)
+    place = np.full(len(table.codes), -1)
     place[cols] = np.arange(len(cols))
     used = place[table.col] >= 0
     r, c = table.row[used], place[table.col[used]]
@@ -122,26 +131,35 @@ def fit_linear(table: Table, rows: np.ndarray, before: np.ndarray, y: np.ndarray
         new = ahead - grad / curve
         t2 = (1 + np.sqrt(1 + 4 * t * t)) / 2
         ahead, theta, t = new + (t - 1) / t2 * (new - theta), new, t2
-    made = Linear({table.names[j]: float(x) for j, x in zip(cols, theta[:d], strict=True) if abs(x) > 1e-4}, theta[d : d + e], float(theta[-1]))
+    made = Linear({int(table.codes[j]): float(x) for j, x in zip(cols, theta[:d], strict=True) if abs(x) > 1e-4}, theta[d : d + e], float(theta[-1]))
     return made, margins(theta)
 
 
-def fit_chain(sets: list[set[str]], targets: dict[str, np.ndarray], folds: np.ndarray, *, most: int = 3000, n_folds: int = 5) -> dict[str, Linear]:
+def fit_chain(texts: list[str], targets: dict[str, np.ndarray], folds: np.ndarray, *, most: int = 3000, n_folds: int = 5) -> dict[str, Linear]:
     """A model for each category in order. Each category's out-of-fold probabilities are inputs of those after it."""
-    table, before = Table(sets), np.zeros((len(sets), 0))
+    table, before = Table(texts), np.zeros((len(texts), 0))
     chain: dict[str, Linear] = {}
-    everywhere = np.ones(len(sets), dtype=bool)
+    everywhere = np.ones(len(texts), dtype=bool)
     for k, (name, y) in enumerate(targets.items()):
         chain[name], _ = fit_linear(table, everywhere, before, y, most=most)
         if k == len(targets) - 1:
             break
-        out = np.full(len(sets), float(y.mean()) if len(y) else 0.0)
+        out = np.full(len(texts), float(y.mean()) if len(y) else 0.0)
         for fold in range(n_folds):
             outside = folds == fold
             if outside.any() and not outside.all():
                 _, z = fit_linear(table, ~outside, before, y, most=most)
                 out[outside] = logistic(z[outside])
         before = np.column_stack([before, out])
+    # Names of the codes that have a weight, from the texts again.
+    wanted = {c for m in chain.values() for c in m.weights}
+    names: dict[int, set[str]] = {}
+    for t in texts:
+        for f in features(set(t.split())):
+            if (c := code_of(f)) in wanted:
+                names.setdefault(c, set()).add(f)
+    for m in chain.values():
+        m.weights = {f: x for c, x in m.weights.items() for f in sorted(names[c])}
     return chain
 
 
@@ -181,15 +199,14 @@ def training_rows(docs: DataFrame, labels: DataFrame, *, id_col: str, text_col:
     return texts.select("doc_id", "text", F.col("label").cast("int").alias("label")).mapInPandas(run, f"doc_id {kind}, label int, words string")
 
 
-def train(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample: int = 8000) -> dict[str, Linear]:
+def train(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample: int = 6000) -> dict[str, Linear]:
     """The chain of CATEGORIES learned from a bounded sample of labelled documents."""
     ship_package(docs.sparkSession)
     rows = training_rows(docs, labels, id_col=id_col, text_col=text_col, label_col=label_col, sample=sample).toPandas()
     rows = rows.sort_values("doc_id", ignore_index=True)
-    words = [set(x.split()) for x in rows["words"]]
-    toxic = rows["label"].to_numpy(dtype=float)
-    targets = {name: toxic * np.array([bool(w & set(seeds)) for w in words], dtype=float) for name, seeds in SEEDS.items()} | {"toxic": toxic}
-    return fit_chain([features(w) for w in words], targets, np.arange(len(rows)) % 5)
+    texts, toxic = rows["words"].tolist(), rows["label"].to_numpy(dtype=float)
+    targets = {name: toxic * np.array([not set(seeds).isdisjoint(x.split()) for x in texts], dtype=float) for name, seeds in SEEDS.items()} | {"toxic": toxic}
+    return fit_chain(texts, targets, np.arange(len(rows)) % 5)
 
 
 def classify(docs: DataFrame, chain: dict[str, Linear], *, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD, keep_columns: bool = False) -> DataFrame:
