@@ -59,3 +59,64 @@ def seconds(counters: DataFrame, p: CostParams = CostParams()) -> DataFrame:
 def by_cube(counters: DataFrame) -> DataFrame:
     """Totals by strategy, step, and both."""
     return counters.cube("strategy", "step").agg(F.sum("predicate_evals").alias("predicate_evals"), F.sum("hash_steps").alias("hash_steps"), F.grouping_id().cast("int").alias("level"))
+
+
+def _row(strategy: str, event: str, step: str, rows: Column, evals, hashes, read, written) -> Column:
+    value = lambda x: x if isinstance(x, Column) else F.lit(x)
+    return F.struct(
+        F.lit(strategy).alias("strategy"), F.lit(event).alias("event"), F.lit(step).alias("step"), rows.cast("long").alias("rows"), value(evals).cast("long").alias("predicate_evals"), value(hashes).cast("long").alias("hash_steps"),
+        F.round(value(read).cast("double"), 6).alias("pages_read"), F.round(value(written).cast("double"), 6).alias("pages_written"),
+    )
+
+
+def _one_row(*counted: DataFrame) -> DataFrame:
+    """One row of all counts; each part has one row."""
+    return reduce(lambda a, b: a.crossJoin(b), counted)
+
+
+def _hashed_match(c: Constants, rows: Column) -> tuple[Column, Column]:
+    """(predicate evaluations, hash steps) of meeting the constants."""
+    return (F.lit(0), rows + len(c)) if c.op == "=" else (rows * len(c), F.lit(0))
+
+
+def sweep_units(r: DataFrame, delta_r: DataFrame, s: DataFrame, delta_s: DataFrame, c: Constants, keys: list[str], *, queries: int, page: CostParams = CostParams()) -> DataFrame:
+    """Counters of both kinds of events with maintenance, on the rows that the steps really handle."""
+    from ..functions.udfs import yao_pages
+
+    col, m, t = F.col, len(c), page.page_bytes / page.tuple_bytes
+    pages, table_pages = lambda x: x / t, m * page.constant_bytes / page.page_bytes
+    count = lambda df, name: df.agg(F.count("*").alias(name))
+    tagged = lambda df, name: match.match_constants(df, c).agg(F.count("*").alias(name), F.countDistinct("const_id").alias(f"{name}_fired"))
+    let_r, let_d = match.guarded(r, c), match.guarded(delta_r, c)
+    n = _one_row(
+        count(r, "nr"), count(delta_r, "dr"), count(s, "ns"), count(delta_s, "ds"), tagged(delta_r, "tr"), tagged(r, "all_tagged"), count(let_d, "let_dr"), count(let_r, "let_r"),
+        count(apply_join(delta_r, s, keys), "met_r"), count(apply_join(r, delta_s, keys), "met_s"), count(apply_join(let_d, s, keys), "let_met_r"), count(apply_join(let_r, delta_s, keys), "let_met_s"),
+        tagged(apply_join(delta_r, s, keys), "out_r"), tagged(apply_join(r, delta_s, keys), "out_s"), count(apply_join(r, s, keys), "stored"), count(apply_join(let_r, s, keys), "let_stored"),
+    )
+    rows: list[Column] = []
+    e, h = _hashed_match(c, col("dr"))
+    rows.append(_row("select_first", "R", "match", col("tr"), e, h, pages(col("dr")) + table_pages, pages(col("tr"))))
+    rows.append(_row("select_first", "R", "join", col("out_r"), 0, col("tr") + col("tr_fired") * col("ns"), pages(col("tr")) + F.when(col("tr_fired") > 0, pages(col("ns"))).otherwise(0.0), pages(col("out_r"))))
+    each = pages(col("all_tagged")) / m
+    kept = 0.5 * pages(col("tr")) + m * yao_pages(each, 0.5 * col("tr") / m)
+    rows.append(_row("select_first", "R", "maintain", col("tr"), 0, 0, m * yao_pages(each, 0.5 * col("tr") / m), kept))
+    rows.append(_row("select_first", "S", "join", col("out_s"), 0, col("all_tagged") + m * col("ds"), pages(col("all_tagged")) + pages(col("ds")), pages(col("out_s"))))
+    for name, change, met, store in (("join_first", ("dr", "nr"), ("met_r", "met_s"), "stored"), ("guarded_join_first", ("let_dr", "let_r"), ("let_met_r", "let_met_s"), "let_stored")):
+        for event, mt, hashed, raw, out in (("R", met[0], col(change[0]) + col("ns"), col("dr") + col("ns"), "out_r"), ("S", met[1], col(change[1]) + col("ds"), col("nr") + col("ds"), "out_s")):
+            e, h = _hashed_match(c, col(mt))
+            rows.append(_row(name, event, "join", col(mt), 0, hashed, pages(raw), pages(col(mt))))
+            rows.append(_row(name, event, "match", col(out), e, h, pages(col(mt)) + table_pages, pages(col(out))))
+            touched = yao_pages(pages(col(store)), 0.5 * col(mt))
+            rows.append(_row(name, event, "maintain", col(mt), 0, 0, touched, 0.5 * pages(col(mt)) + touched))
+    share = F.lit(queries / m)
+    rows.append(_row("independent", "R", "queries", col("out_r") * share, col("dr") * queries, col("tr") * share + col("ns") * queries, pages(col("dr") + col("ns")), pages(col("out_r") * share)))
+    rows.append(_row("independent", "S", "queries", col("out_s") * share, col("nr") * queries, col("all_tagged") * share + col("ds") * queries, pages(col("nr") + col("ds")), pages(col("out_s") * share)))
+    return n.select(F.explode(F.array(*rows)).alias("r")).select("r.*")
+
+
+def priced(units: DataFrame, s_per_r: float, p: CostParams = CostParams()) -> DataFrame:
+    """Seconds per event and strategy at the model's unit costs: of R, of S, and averaged by frequency."""
+    one = (F.col("predicate_evals") * p.predicate_s + F.col("hash_steps") * p.probe_s + (F.col("pages_read") + F.col("pages_written")) * p.io_s)
+    at = lambda event: F.sum(F.when(F.col("event") == event, one).otherwise(0.0))
+    both = units.groupBy("strategy").agg(at("R").alias("r_seconds"), at("S").alias("s_seconds"))
+    return both.withColumn("seconds", (F.col("r_seconds") + s_per_r * F.col("s_seconds")) / (1 + s_per_r))

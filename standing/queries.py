@@ -920,3 +920,10 @@ def stream_joined_logs(spark: SparkSession, sf_dir: str) -> DataFrame:
     a = base.where("event_type = 'click'").select("cust_id", F.col("event_id").alias("left_id"), F.col("ts").alias("left_ts"), WEIGHT)
     b = base.where("event_type = 'purchase'").select("cust_id", F.col("event_id").alias("right_id"), F.col("ts").alias("right_ts"), WEIGHT)
     return stream.to_table(stream.joined_logs(a, b, ["cust_id"], "left_ts", "right_ts", "1 hour").select("left_id", "right_id", WEIGHT), "stream-logs").select("left_id", "right_id", WEIGHT)
+
+
+# Sweeps of the study: counted units priced at the model's unit costs.
+
+from . import experiments  # noqa: E402
+
+QUERIES.update(experiments.SWEEPS)
