@@ -51,16 +51,20 @@ class Engine:
         g = self.registry.groups[p.group_id]
         if p.new_group and self.strategy != "auto":
             g.strategy = self.strategy
-        if p.new_group:
-            self._fill(g)
+        if p.new_group or before is not None and not len(before) and g.select is not None:
+            self._fill(g)  # a group without constants has missed events
         elif p.new_constant:
             self._extend(g, before, p.const_id)
         self.store.commit()
         return p
 
     def uninstall(self, query_id: str) -> bool:
-        """Remove a query; whether its constant went too. Rows of dropped constants are left to the next compaction, as no result shows them."""
-        return self.grouper.remove(query_id)[2]
+        """Remove a query; whether its constant went too. Rows of dropped constants stay until the guard widens again: no result shows them."""
+        g, _, gone = self.grouper.remove(query_id)
+        if gone:
+            self.store.manifest["relations"][self._name(g)]["narrowed"] = True
+            self.store.commit()
+        return gone
 
     def constants(self, g: Group) -> Constants:
         return Constants(g.select.attr, g.select.op, tuple(g.rows()))
@@ -107,6 +111,8 @@ class Engine:
         if g.strategy == "select_first":
             self.store.merge(self._name(g), signed(match.match_constants(r, now.only([const_id]))))
         elif g.strategy == "guarded_join_first":
+            if self.store.manifest["relations"][self._name(g)].get("narrowed"):  # rows that an earlier, wider guard let in are not kept up any more
+                self.store.put(self._name(g), consolidate(self.store.log(self._name(g)).where(match.guard(before))), cluster_by=(g.select.attr,))
             self.store.merge(self._name(g), self._chain(r.where(match.widened(before, now)), g))
         # join_first has all rows stored already
 
