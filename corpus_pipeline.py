@@ -23,19 +23,27 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return toxicity.classify(docs, chain, keep_columns=True)
 
 
+def without(docs: DataFrame, ids: DataFrame, tag: str) -> DataFrame:
+    """docs less the rows whose doc_id is in the one column of ids. That is stored first: as a table of known size it is broadcast only below Spark's limit, and texts are shuffled only beyond it."""
+    gone = written(ids.toDF("_gone").distinct(), tag)
+    return docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")
+
+
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near-duplicates the document with the smallest doc_id stays; rows without a doc_id stay too."""
+    """Of each group of near-duplicates the document with the smallest doc_id stays; rows without a doc_id stay too, and of rows that share a doc_id equal ones become one."""
     groups = simhash.near_duplicates(docs)
-    kept = groups.where("doc_id = component_id").select(F.col("doc_id").alias("_kept")).distinct()
-    joined = docs.join(kept, docs["doc_id"] == kept["_kept"], "left").where("_kept is not null or doc_id is null").drop("_kept")
-    return joined.dropDuplicates(["doc_id", "text"])
+    kept = without(docs, groups.where("doc_id <> component_id").select("doc_id"), "copies")
+    repeated = written(groups.where("doc_id = component_id").groupBy("doc_id").count().where("count > 1").select(F.col("doc_id").alias("_often")), "repeated")
+    if repeated.isEmpty():
+        return kept
+    often = kept["doc_id"] == repeated["_often"]
+    return kept.join(repeated, often, "left_anti").unionByName(kept.join(repeated, often, "left_semi").dropDuplicates())
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with a window of a benchmark item go."""
     found = contamination.decontaminate(docs, table(spark, sf_dir, "benchmark"))
-    bad = found.where("contaminated").select(F.col("doc_id").alias("_bad")).distinct()
-    return docs.join(bad, docs["doc_id"] == bad["_bad"], "left_anti")
+    return without(docs, found.where("contaminated").select("doc_id"), "contaminated")
 
 
 def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
