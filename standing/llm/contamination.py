@@ -88,7 +88,8 @@ def decontaminate(docs: DataFrame, items: DataFrame, *, id_col: str = "doc_id",
     # Words inside any span: spans of one text are joined where they touch, in order of their start.
     sums = spans.groupBy("h1", "h2").agg(F.array_sort(F.collect_set(F.struct("s", "e"))).alias("ss"), F.array_sort(F.collect_set("item")).alias("ids"))
     cover = F.expr("aggregate(ss, struct(0 as n, 0 as upto), (a, x) -> struct(a.n + greatest(x.e - greatest(x.s, a.upto), 0) as n, greatest(a.upto, x.e) as upto), a -> a.n)")
-    judged = sums.select(F.col("h1").alias("j1"), F.col("h2").alias("j2"), cover.cast("long").alias("n_hit"), "ids")
+    # A stored table has a known size: small ones are broadcast, so copies of one text don't meet in one task.
+    judged = written(sums.select(F.col("h1").alias("j1"), F.col("h2").alias("j2"), cover.cast("long").alias("n_hit"), "ids"), "judged-texts")
     out = counted.join(judged, counted["h1"].eqNullSafe(judged["j1"]) & counted["h2"].eqNullSafe(judged["j2"]), "left")
     ids = F.coalesce("ids", F.array().cast("array<string>"))
     return out.select(
