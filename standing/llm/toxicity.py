@@ -28,8 +28,10 @@ SEEDS = {
 }
 CATEGORIES = (*SEEDS, "toxic")
 #: From this probability on a text is toxic; clean texts of held-out rows stay far below it.
-THRESHOLD = 0.25
-PREFIXES = (4, 5, 6, 7)
+THRESHOLD = 0.2
+#: Least evidence for a feature: with hundreds of thousands of them, some with less turn up by chance.
+EVIDENCE = 16.0
+PREFIXES = (4, 5, 6, 7, 8)
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -38,12 +40,21 @@ def words_in(text: str | None) -> set[str]:
 
 
 def features(words: set[str]) -> set[str]:
-    """Words, and beginnings of longer words marked with a star: these carry over to inflected forms."""
-    found = set(words)
+    """Words, and beginnings of longer words: p* if a word has it, p** and p*** if two and four different ones have.
+
+    Beginnings carry over to inflected forms; several forms of one beginning say more than one, which chance can make.
+    """
+    found, count = set(words), {}
     for w in words:
         for k in PREFIXES:
             if len(w) > k:
-                found.add(w[:k] + "*")
+                count[w[:k]] = count.get(w[:k], 0) + 1
+    for p, n in count.items():
+        found.add(p + "*")
+        if n > 1:
+            found.add(p + "**")
+            if n > 3:
+                found.add(p + "***")
     return found
 
 
@@ -102,7 +113,10 @@ def chosen_features(table: Table, rows: np.ndarray, y: np.ndarray, most: int, le
     b = np.bincount(table.col[inside & (y[table.row] <= 0)], minlength=width)
     n1, n0 = max(1, int(y[rows].sum())), max(1, int((1 - y[rows]).sum()))
     r = np.log((a + 0.1) / (n1 + 0.2)) - np.log((b + 0.1) / (n0 + 0.2))
-    telling = np.flatnonzero(((r > 2) & (a >= least)) | ((r < -2) & (b >= 50)))
+    # What a feature tells beyond chance: twice the log-likelihood ratio of its texts' classes against the share of positives.
+    share = min(max(n1 / (n1 + n0), 1e-6), 1 - 1e-6)
+    gain = 2 * (a * np.log(np.maximum(a, 1e-9) / np.maximum(a + b, 1) / share) + b * np.log(np.maximum(b, 1e-9) / np.maximum(a + b, 1) / (1 - share)))
+    telling = np.flatnonzero(((r > 2) & (a >= least) & (gain > EVIDENCE)) | ((r < -2) & (b >= 50)))
     value = np.abs(r[telling]) * np.sqrt(np.maximum(a, b)[telling])
     return telling[np.argsort(-value, kind="stable")[:most]]
 
@@ -174,10 +188,8 @@ class Scorer:
     def __call__(self, text: str | None) -> list[float]:
         known, starts, first = self.known, self.starts, PREFIXES[0]
         words = words_in(text)
-        found = words & known
-        for w in words:
-            if w[:first] in starts:
-                found |= features({w}) & known
+        # Words with a beginning that matters are looked at together, for their counts.
+        found = (words | features({w for w in words if w[:first] in starts})) & known
         given: list[float] = []
         for m in self.chain.values():
             given.append(float(logistic(m.margin(found, given))))
