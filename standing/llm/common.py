@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import atexit
 import io
 import os
 import uuid
@@ -28,13 +27,12 @@ def ship_package(spark: SparkSession) -> None:
                 if name.endswith(".py"):
                     path = os.path.join(folder, name)
                     z.write(path, os.path.join(PACKAGE, os.path.relpath(path, root)))
-    import tempfile
-
-    # A file of the driver alone: Spark's file server hands it to the executors.
-    with tempfile.NamedTemporaryFile(prefix=f"{PACKAGE}-", suffix=".zip", delete=False) as f:
-        f.write(made.getvalue())
-    atexit.register(lambda p=f.name: os.path.exists(p) and os.remove(p))
-    sc.addPyFile(f.name)
+    path = f"{shared_dir(spark)}/{PACKAGE}-{uuid.uuid4().hex}.zip"
+    there = sc._jvm.org.apache.hadoop.fs.Path(path)
+    out = there.getFileSystem(sc._jsc.hadoopConfiguration()).create(there)
+    out.write(bytearray(made.getvalue()))
+    out.close()
+    sc.addPyFile(path)
     sc._shipped_package = PACKAGE
 
 
