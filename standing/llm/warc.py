@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ship_package, work_path
+from .common import ship_package, work_path, written
 
 MAGIC = b"\x1f\x8b\x08"
 VERSION = re.compile(rb"WARC/1\.[01]\r\n")
@@ -62,7 +62,8 @@ def with_revisits(pages: DataFrame, *, id_col: str, uri_col: str, payload_col: s
     """
     own = pages.select(F.col(id_col).alias("page_id"), F.col(uri_col).alias("uri"), F.encode(F.coalesce(F.col(payload_col).cast("string"), F.lit("")), "UTF-8").alias("payload"))
     own = own.withColumn("sha", F.sha1("payload"))
-    same = own.where(F.octet_length("payload") >= least_bytes).groupBy("sha").agg(F.max("page_id").alias("largest"), F.count("*").alias("n")).where("n > 1").select(F.col("sha").alias("same"), "largest")
+    # Stored, so that few repeats are broadcast and payloads are shuffled only for many.
+    same = written(own.where(F.octet_length("payload") >= least_bytes).groupBy("sha").agg(F.max("page_id").alias("largest"), F.count("*").alias("n")).where("n > 1").select(F.col("sha").alias("same"), "largest"), "repeated-payloads")
     joined = own.join(same, own["sha"] == same["same"], "left")
     return joined.select("page_id", "uri", "payload", "sha", F.expr("case when page_id is null or page_id < largest then largest end").alias("refers_to"))
 
