@@ -176,3 +176,16 @@ def calibrated(times: list[float], evals: list[float], hashes: list[float], page
 def spread(values: list[float]) -> float:
     """How far a strategy's cost moves over a sweep: largest by smallest."""
     return max(values) / max(min(values), 1e-12)
+
+
+def agreement(modelled: dict[str, float], measured: dict[str, float]) -> dict[str, float]:
+    """How well a model orders and predicts what was measured, strategy by strategy.
+
+    pairs: share of pairs of strategies that both order alike; error: mean relative error once the model is scaled by
+    the one factor that fits best, as its unit costs belong to another machine.
+    """
+    names = sorted(modelled.keys() & measured.keys())
+    pairs = [(a, b) for i, a in enumerate(names) for b in names[i + 1 :]]
+    alike = sum((modelled[a] - modelled[b]) * (measured[a] - measured[b]) >= 0 for a, b in pairs)
+    scale = sum(modelled[n] * measured[n] for n in names) / max(1e-12, sum(modelled[n] ** 2 for n in names))
+    return {"pairs": alike / max(1, len(pairs)), "error": sum(abs(scale * modelled[n] - measured[n]) / measured[n] for n in names) / max(1, len(names))}

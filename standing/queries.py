@@ -707,12 +707,12 @@ def json_equality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return match.match_constants(tables.ticks(spark, sf_dir), KS).select("const_id", "event_id", "cust_id", "k")
 
 
-@query("with o as (select o_custkey as cust_id, o_orderkey % 31 * 24 as at, max(o_orderkey) as order_id from orders group by all), e as (select event_id, user_id as cust_id, cast(floor(epoch(ts) / 3600) as bigint) - 473352 as at from events) select e.event_id, e.cust_id, e.at, o.order_id from e asof left join o on e.cust_id = o.cust_id and e.at >= o.at")
+@query("with o as (select o_custkey as cust_id, o_orderkey % 31 * 24 as at, max(o_orderkey) as order_id from orders group by all), e as (select event_id, user_id as cust_id, cast(floor(epoch(ts) / 3600) as bigint) - 473352 as at from events) select e.event_id, e.cust_id, e.at as hour, o.order_id from e asof left join o on e.cust_id = o.cust_id and e.at >= o.at")
 def asof_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Each event with its customer's latest order that isn't after it (orders are given hours of the month)."""
     o = table(spark, sf_dir, "orders").groupBy(F.col("o_custkey").alias("cust_id"), (F.col("o_orderkey") % 31 * 24).alias("at")).agg(F.max("o_orderkey").alias("order_id"))
     e = tables.ticks(spark, sf_dir).select("event_id", "cust_id", (F.floor(F.unix_timestamp("ts") / 3600) - F.lit(473_352)).cast("long").alias("at"))
-    return joins.asof(e, o, ["cust_id"], "at", "at", ["order_id"])
+    return joins.asof(e, o, ["cust_id"], "at", "at", ["order_id"]).withColumnRenamed("at", "hour")
 
 
 @query("select a.o_orderkey as a_id, b.o_orderkey as b_id from orders a join orders b on abs(cast(round(a.o_totalprice * 100) as bigint) - cast(round(b.o_totalprice * 100) as bigint)) <= 200 and a.o_orderkey < b.o_orderkey")
@@ -922,6 +922,72 @@ def stream_joined_logs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return stream.to_table(stream.joined_logs(a, b, ["cust_id"], "left_ts", "right_ts", "1 hour").select("left_id", "right_id", WEIGHT), "stream-logs").select("left_id", "right_id", WEIGHT)
 
 
+# More of the surface.
+
+
+@query("select user_id as cust_id, event_id, event_type from (select *, row_number() over (partition by user_id order by event_id desc) as n from events) where n = 1")
+def latest_version(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return upper.latest(tables.ticks(spark, sf_dir), ["cust_id"], "event_id").select("cust_id", "event_id", "event_type")
+
+
+@query(f"{pair_sql()} select order_id, cast(ntile(4) over (partition by segment order by price_cents, order_id) as integer) as quarter, round(percent_rank() over (partition by segment order by price_cents, order_id), 9) as place from r")
+def upper_ntile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    w = Window.partitionBy("segment").orderBy("price_cents", "order_id")
+    return quotes(spark, sf_dir).select("order_id", F.ntile(4).over(w).cast("int").alias("quarter"), F.round(F.percent_rank().over(w), 9).alias("place"))
+
+
+@query(f"{pair_sql()} select * from r where order_id < 500")
+def xml_column_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows as XML strings in a column and back: the construct list of a query and the scan of its documents."""
+    q = quotes(spark, sf_dir).where("order_id < 500")
+    made = q.select(F.to_xml(F.struct(*R_COLS)).alias("doc"))
+    return made.select(F.from_xml("doc", "order_id long, price_cents long, segment int").alias("r")).select("r.*")
+
+
+@query("select c.const_id, vec_id, len(embedding) as width, case when (vec_id * 7919 + 104729) % 1000 < 100 then 1 else -1 end as _w from embeddings join (values (0, 1), (1, 3)) as c(const_id, const_val) on label = c.const_val where (vec_id * 7919 + 104729) % 1000 < 200")
+def payload_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Vectors carried through as payload."""
+    d = W.make_delta(table(spark, sf_dir, "embeddings"), "vec_id", X)
+    return match.match_constants(d, Constants.of("label", "=", [1, 3])).select("const_id", "vec_id", F.size("embedding").cast("long").alias("width"), WEIGHT)
+
+
+@query("with p as (select item_id, md5(text) as h, (item_id * 7919 + 104729) % 1000 as b from benchmark) select item_id, h, cast(sum(w) as integer) as _w from (select item_id, h, 1 as w from p where b < 100 or b >= 200 union all select item_id, h, -1 from p where b >= 100) group by all having sum(w) <> 0")
+def diff_benchmark(spark: SparkSession, sf_dir: str) -> DataFrame:
+    b = table(spark, sf_dir, "benchmark").select("item_id", F.md5("text").alias("h"))
+    return D.diff_keyed(W.old_snapshot(b, "item_id", X), W.new_snapshot(b, "item_id", X), ["item_id"])
+
+
+@query("with e as (select event_id, user_id as cust_id, epoch_us(ts) as t from events), g as (select *, case when t - lag(t) over (partition by cust_id order by t) < 21600000000 then 0 else 1 end as fresh from e), n as (select *, sum(fresh) over (partition by cust_id order by t rows unbounded preceding) as k from g) select cust_id, min(t) as start_us, count(*) as cnt from n group by cust_id, k")
+def stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sessions of customers with gaps of six hours."""
+    rows = stream.to_table(stream.sessions(_event_stream(spark, sf_dir), "ts", ["cust_id"], "6 hours"), "stream-sessions", mode="complete")
+    return rows.select("cust_id", F.unix_micros("start").alias("start_us"), "cnt")
+
+
+@query(f"{pair_sql()} select order_id, price_cents, segment from r_old r where exists (select 1 from s_old s where s.order_id = r.order_id and s.qty > 100)")
+def exists_in_other(spark: SparkSession, sf_dir: str) -> DataFrame:
+    p = Pair(spark, sf_dir)
+    return p.r_old.join(p.s_old.where("qty > 100"), KEY, "left_semi")
+
+
+@query(f"{pair_sql()} select c.const_id, r.segment, count(*) as n, cast(sum(s.qty) as bigint) as qty from r_new r join s_new s using (order_id) join {values_sql(EXAMPLE)} on r.price_cents > c.const_val group by all")
+def sql_views(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The engine's stored relations as views, asked in SQL after an event of each source."""
+    from .engine import Engine
+
+    p = Pair(spark, sf_dir)
+    e = Engine(spark, scratch(spark, "views"), strategy="join_first")
+    e.register_source("quotes", p.r_old)
+    e.register_source("profiles", p.s_old)
+    for i, v in EXAMPLE.rows:
+        e.install(StandingQuery(f"v{i}", SelectPredicate("quotes", "price_cents", ">", v), (JoinSpec("quotes", "profiles", ("order_id",)),)))
+    e.on_change("quotes", p.dr, "r")
+    e.on_change("profiles", p.ds, "s")
+    e.register_views()
+    EXAMPLE.frame(spark, "bigint").createOrReplaceTempView("example_constants")
+    return spark.sql("select c.const_id, m.segment, count(*) as n, sum(m.qty) as qty from mid_g0 m join example_constants c on m.price_cents > c.const_val group by all")
+
+
 # Sweeps of the study: counted units priced at the model's unit costs.
 
 from . import experiments  # noqa: E402
