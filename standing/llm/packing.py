@@ -46,10 +46,9 @@ class Encoder:
     """
 
     def __init__(self, path: str) -> None:
-        from tokenizers import Tokenizer
-
-        self.whole = Tokenizer.from_file(path)
-        spec = json.loads(self.whole.to_str())
+        self.path, self._whole = path, None
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
         pre = spec.get("pre_tokenizer") or {}
         model, bytes_of = spec["model"], {chr(c): b for b, c in byte_alphabet().items()}
         plain = model["type"] == "BPE" and pre.get("type") == "ByteLevel" and not pre.get("add_prefix_space") and pre.get("use_regex", True) and not spec.get("normalizer")
@@ -62,6 +61,15 @@ class Encoder:
             ranks = {bytes(bytes_of[c] for c in token): i for token, i in model["vocab"].items() if token not in self.added}
             self.fast = tiktoken.Encoding("ranked", pat_str=BYTE_LEVEL_PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
 
+    @property
+    def whole(self):
+        """The file's own library, loaded only where it is needed: workers hold it in memory from then on."""
+        if self._whole is None:
+            from tokenizers import Tokenizer
+
+            self._whole = Tokenizer.from_file(self.path)
+        return self._whole
+
     def encode(self, text: str) -> bytes:
         if self.fast is None or any(x in text for x in self.added):
             ids = self.whole.encode(text, add_special_tokens=False).ids

@@ -232,12 +232,12 @@ def classify(docs: DataFrame, chain: dict[str, Linear], *, id_col: str = "doc_id
     names = [f"p_{n}" for n in chain]
     kind = docs.schema[id_col].dataType.simpleString()
     if keep_columns:
+        # Python sees the texts only and gives back one flag each; the rows stay in the JVM.
+        @F.pandas_udf("boolean")
+        def clean(texts: pd.Series) -> pd.Series:
+            return pd.Series([score(t)[-1] < threshold for t in texts], dtype=bool)
 
-        def kept(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-            for f in frames:
-                yield f[[score(t)[-1] < threshold for t in f[text_col]]]
-
-        return docs.mapInPandas(kept, docs.schema)
+        return docs.where(clean(F.col(text_col)))
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
