@@ -13,6 +13,7 @@ from __future__ import annotations
 import html
 import random
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 from functools import lru_cache
@@ -209,6 +210,8 @@ def features_of(nodes: list[Measured]) -> np.ndarray:
     total = max(1, nodes[0].text)
     above: list[tuple[bool, bool, bool, bool, bool, bool, bool]] = []
     base = len(TAGS)
+    place = {j: k for m in nodes for k, j in enumerate(m.kids)}
+    tags = [Counter(nodes[j].node.tag for j in m.kids) for m in nodes]
     for i, m in enumerate(nodes):
         names, tag = name_tokens(m.node), m.node.tag
         bad, good = bool(names & _AGAINST), bool(names & _FOR)
@@ -218,9 +221,9 @@ def features_of(nodes: list[Measured]) -> np.ndarray:
             out[i, TAGS.index(tag)] = 1
         if m.up >= 0:
             family = nodes[m.up].kids
-            k, n = family.index(i) if len(family) < 200 else 100, len(family)
+            k, n = place[i], len(family)
             near = [nodes[j] for j in family[max(0, k - 1) : k] + family[k + 1 : k + 2]]
-            alike = sum(nodes[j].node.tag == tag for j in family[:200])
+            alike = tags[m.up][tag]
         else:
             k, n, near, alike = 0, 1, [], 1
         words = max(1, m.words)

@@ -70,3 +70,18 @@ def test_rows(spark, model):
     rows = H.extract(df, model).collect()
     assert sorted(r["n_chars"] for r in rows) == [0, 0, len(WANT), len(WANT)]
     assert H.extract(df.limit(0), model).count() == 0
+
+
+@pytest.mark.parametrize("n", [199, 200, 450])
+def test_siblings_count_alike_in_families_of_any_size(n):
+    blocks = [f"<p>{'word ' * (k % 7)}<a href=/>{'x' * (k % 5)}</a></p>" if k % 3 else f"<div>{'y' * (k % 11)}</div>" for k in range(n)]
+    nodes = H.measured(H.parse(f"<body>{''.join(blocks)}</body>"))
+    family = next(m.kids for m in nodes if len(m.kids) == n)
+    got = H.features_of(nodes)[family]
+    at = {name: H.FEATURES.index(name) for name in ("place", "place_from_end", "sibling_text", "sibling_links", "same_tag_siblings")}
+    for k, row in enumerate(got):
+        near = [nodes[family[j]] for j in (k - 1, k + 1) if 0 <= j < n]
+        text, tag = sum(x.text for x in near), nodes[family[k]].node.tag
+        assert (row[at["place"]], row[at["place_from_end"]]) == (k, n - 1 - k)
+        assert row[at["sibling_text"]] == np.log1p(text) and row[at["sibling_links"]] == sum(x.link for x in near) / max(1, text)
+        assert row[at["same_tag_siblings"]] == sum(nodes[j].node.tag == tag for j in family)
