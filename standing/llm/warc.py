@@ -7,7 +7,8 @@ lost task leaves nothing behind.
 
 Reading: a member is taken if it decompresses with its checksum, starts with a version line, has the header
 fields and a block of the stated length and digest. After a failed check the reader searches for the next valid
-member (or, in uncompressed parts, version line) and goes on there; the bytes between are logged as quarantined.
+member (or, in uncompressed parts and inside members, version line) and goes on there; the bytes between are logged
+as quarantined. Of a broken member, what decompresses up to the damage is searched in the same way.
 """
 
 from __future__ import annotations
@@ -91,15 +92,15 @@ def write_archives(pages: DataFrame, path: str, *, id_col: str = "page_id", uri_
     members.write.option("lineSep", EMPTY_MEMBER.decode("latin-1")).option("encoding", "ISO-8859-1").option("maxRecordsPerFile", records_per_file).text(path)
 
 
-def parse_record(data: bytes) -> tuple[dict[str, str], bytes, int]:
-    """Header fields, block and length of the record at the start of data; ValueError says which check failed."""
-    if not VERSION.match(data):
+def parse_record(data: bytes, at: int = 0) -> tuple[dict[str, str], bytes, int]:
+    """Header fields, block and end of the record at a place in data; ValueError says which check failed."""
+    if not VERSION.match(data, at):
         raise ValueError("no version line")
-    end = data.find(b"\r\n\r\n")
+    end = data.find(b"\r\n\r\n", at)
     if end < 0:
         raise ValueError("headers without end")
     fields: dict[str, str] = {}
-    for line in data[:end].split(b"\r\n")[1:]:
+    for line in data[at:end].split(b"\r\n")[1:]:
         name, colon, value = line.partition(b":")
         if not colon:
             raise ValueError("malformed header field")
@@ -116,49 +117,99 @@ def parse_record(data: bytes) -> tuple[dict[str, str], bytes, int]:
     return fields, block, stop + 4
 
 
-def member_at(data: bytes, at: int) -> tuple[bytes, int]:
-    """Contents and end of the gzip member at a place; ValueError if it is broken."""
-    unpack = zlib.decompressobj(31)
+def member_at(data: bytes, at: int) -> tuple[bytes, int, str]:
+    """Contents and end of the gzip member at a place, and "" or why it is broken: then all that came out up to the damage."""
+    view, step = memoryview(data), 1 << 14
+    unpack, made, pos = zlib.decompressobj(31), [], at
     try:
-        made = unpack.decompress(memoryview(data)[at:])
+        while not unpack.eof and pos < len(data):
+            made.append(unpack.decompress(view[pos : pos + step]))
+            pos += step
     except zlib.error as e:
-        raise ValueError(f"broken member: {e}") from None
-    if not unpack.eof:
-        raise ValueError("member without end")
-    return made, len(data) - len(unpack.unused_data)
+        why = f"broken member: {e}"
+    else:
+        stop = min(pos, len(data)) - len(unpack.unused_data)
+        return b"".join(made), stop, "" if unpack.eof else "member without end"
+    # Once more, byte by byte where it failed: a failing call gives nothing of what it has unpacked.
+    unpack = zlib.decompressobj(31)
+    made = [unpack.decompress(view[at:pos])]
+    try:
+        while True:
+            made.append(unpack.decompress(view[pos : pos + 1]))
+            pos += 1
+    except zlib.error:
+        return b"".join(made), pos, why
 
 
-def salvage(data: bytes) -> Iterator[tuple[int, int, dict[str, str] | None, bytes, str]]:
-    """(start, end, fields, block, "") of each good record and (start, end, None, b"", why) of each quarantined gap."""
+def records_in(data: bytes, digests_only: bool = False) -> Iterator[tuple[int, int, dict[str, str] | None, bytes, str]]:
+    """As salvage, of uncompressed records. digests_only: a record that states no digest is not trusted."""
     at, bad, why = 0, -1, ""
     while at < len(data):
-        found: list[tuple[int, int, dict[str, str], bytes]] = []
-        stop = -1
         try:
-            if data.startswith(MAGIC, at):
-                made, stop = member_at(data, at)
-                inner = 0
-                while inner < len(made):
-                    fields, block, n = parse_record(made[inner:] if inner else made)
-                    found.append((at, stop, fields, block))
-                    inner += n
-            else:
-                fields, block, n = parse_record(data[at:])
-                stop = at + n
-                found.append((at, stop, fields, block))
+            fields, block, stop = parse_record(data, at)
+            if digests_only and not fields.get("warc-block-digest", "").startswith("sha1:"):
+                raise ValueError("no digest to check")
         except ValueError as e:
             if bad < 0:
                 bad, why = at, str(e)
-            for x in found:  # records of a member that is sound so far
-                yield (*x, "")
+            later = VERSION.search(data, at + 1)
+            at = later.start() if later else len(data)
+            continue
+        if bad >= 0:
+            yield bad, at, None, b"", why
+            bad = -1
+        yield at, stop, fields, block, ""
+        at = stop
+    if bad >= 0:
+        yield bad, len(data), None, b"", why
+
+
+def salvage(data: bytes) -> Iterator[tuple[int, int, dict[str, str] | None, bytes, str]]:
+    """(start, end, fields, block, "") of each good record and (start, end, None, b"", why) of each quarantined gap.
+
+    Inside a member the places are the member's, and why names the bytes of its contents. A record out of a member
+    that fails its checksum has a sound block, but its fields are unchecked: it says so in place of "".
+    """
+    at, bad, why = 0, -1, ""
+    reach, taken = 0, []  # what the last broken member has given, and how far: a stored one holds the same bytes plainly
+    while at < len(data):
+        found: list[tuple[int, int, dict[str, str] | None, bytes, str]] = []
+        failed = ""
+        if data.startswith(MAGIC, at):
+            made, stop, failed = member_at(data, at)
+            checked = not failed.startswith("broken")
+            lost = []
+            for a, b, fields, block, reason in records_in(made, digests_only=not checked):
+                if fields is not None:
+                    found.append((at, stop, fields, block, "" if checked else "fields unchecked: member fails its checksum"))
+                elif failed:
+                    lost.append(f"{reason} in bytes {a} to {b}")
+                else:
+                    found.append((at, stop, None, b"", f"{reason} in bytes {a} to {b} of the member"))
+            if failed:
+                yield from found
+                if at >= reach:
+                    reach, taken = stop, []
+                taken += [x[2:4] for x in found]
+                failed = "; ".join([failed, *lost])
+        else:
+            try:
+                fields, block, stop = parse_record(data, at)
+                found.append((at, stop, fields, block, ""))
+                if at < reach and (fields, block) in taken:
+                    failed = "taken from the member"
+            except ValueError as e:
+                failed = str(e)
+        if failed:
+            if bad < 0:
+                bad, why = at, failed
             places = [p for p in (data.find(MAGIC, at + 1), data.find(b"WARC/1.", at + 1)) if p >= 0]
             at = min(places, default=len(data))
             continue
         if bad >= 0:
             yield bad, at, None, b"", why
             bad = -1
-        for x in found:
-            yield (*x, "")
+        yield from found
         at = stop
     if bad >= 0:
         yield bad, len(data), None, b"", why
@@ -189,7 +240,7 @@ def read_archives(spark: SparkSession, path: str, *, with_payload: bool = True)
                         rows.append((name, at, stop, None, "quarantined", None, None, None, None, None, None, why))
                     else:
                         payload, kind = payload_of(fields, block), fields.get("warc-type")
-                        size, digest, error = len(payload), base32_sha1(payload), None
+                        size, digest, error = len(payload), base32_sha1(payload), why or None
                         stated = fields.get("warc-payload-digest", "").removeprefix("sha1:")
                         if kind == "revisit":
                             size, digest, payload = int(fields.get("x-full-payload-length", "0") or 0), stated, None

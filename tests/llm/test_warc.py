@@ -3,6 +3,7 @@ import glob
 import gzip
 import hashlib
 import os
+import zlib
 
 import pytest
 from pyspark.sql import functions as F
@@ -98,3 +99,38 @@ def test_damaged_files_through_spark(spark, tmp_path):
     at = sum(map(len, m[:3]))
     assert sorted(gaps) == [("part-0", at, at + 7), ("part-1", 0, 50)]
     assert {bytes(r["payload"]) for r in rows if r["payload"] is not None} == {f"payload {i}".encode() for i in range(6)}
+
+
+def plain(i, text):
+    return warc.record("response", f"<urn:page:{i}>", "u", text, warc.base32_sha1(text), len(text), None, "d")
+
+
+@pytest.mark.parametrize("damage", ["digest", "length", "cut", "flip", "checksum"])
+@pytest.mark.parametrize("level", [0, 6])
+def test_records_of_one_member_are_salvaged_around_the_damage(damage, level):
+    texts = [hashlib.sha256(bytes([i])).hexdigest().encode() * 50 for i in range(9)]
+    records = [plain(i, t) for i, t in enumerate(texts)]
+    sound = gzip.compress(b"".join(records), level, mtime=0)
+    places = [sum(map(len, records[:k])) for k in range(10)]
+    half = len(sound) // 2
+    out = len(zlib.decompressobj(31).decompress(sound[:half]))  # so much comes out of the first half
+    sure = {k for k in range(9) if places[k + 1] <= out}
+    if damage in ("digest", "length"):
+        records[4] = records[4].replace(texts[4], texts[4][:-1] + b"?") if damage == "digest" else records[4].replace(b"\r\nContent-Length: 3", b"\r\nContent-Length: 2")
+        whole = gzip.compress(b"".join(records), level, mtime=0)
+    elif damage == "cut":
+        whole = sound[:half]
+    elif damage == "checksum":
+        whole, sure = sound[:-8] + bytes([sound[-8] ^ 1]) + sound[-7:], set(range(9))
+    else:
+        whole = sound[:half] + bytes([0xFF] * 64) + sound[half + 64 :]
+    after = gzip.compress(plain(9, b"after"), mtime=0)
+    ids, gaps = read(gzip.compress(plain(-1, b"before"), mtime=0) + whole + after)
+    start = len(gzip.compress(plain(-1, b"before"), mtime=0))
+    got = [int(x[len("<urn:page:") : -1]) for x in ids]
+    assert got[0] == -1 and got[-1] == 9 and got == sorted(set(got))
+    assert sure and sure - {4} <= set(got)
+    assert gaps and gaps[0][0] == start and gaps[-1][1] <= start + len(whole)
+    if damage in ("digest", "length"):
+        assert set(got) == {-1, 0, 1, 2, 3, 5, 6, 7, 8, 9} and len(gaps) == 1
+        assert f"bytes {places[4]} to {places[5]}" in gaps[0][3]
