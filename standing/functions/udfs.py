@@ -7,20 +7,24 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-def rank_function(ordered: list[float], op: str):
-    """An Arrow function: how many of the sorted values a value meets. The array travels with the function once per task."""
+def rank_function(constants: list, op: str):
+    """An Arrow function: how many of the values a value meets; all are integers, floats (NaN is the largest) or strings.
+
+    Values are not null. The array travels with the function once per task.
+    """
     import numpy as np
 
-    values = np.asarray(ordered, dtype=float)
+    kind = "int64" if isinstance(constants[0], int) else "float64" if isinstance(constants[0], float) else object
+    values = np.sort(np.array(constants, dtype=kind))
 
     @F.pandas_udf("int")
     def rank(v: pd.Series) -> pd.Series:
-        x, n = v.to_numpy(dtype=float), len(values)
+        x, n = v.to_numpy(dtype=kind), len(values)
         if op in (">", ">="):
             found = np.searchsorted(values, x, side="left" if op == ">" else "right")
         else:
             found = n - np.searchsorted(values, x, side="right" if op == "<" else "left")
-        return pd.Series(np.where(np.isnan(x), 0, found).astype("int32"))
+        return pd.Series(np.asarray(found).astype("int32"))
 
     return rank
 

@@ -7,6 +7,7 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 NESTED, RANK, HASH, AUTO = "nested", "rank", "hash", "auto"
 
@@ -35,7 +36,7 @@ class Constants:
 
     def weakest_first(self) -> list[tuple[int, object]]:
         """The order in which a row that meets a constant has met all before it."""
-        return sorted(self.rows, key=lambda r: (r[1], r[0]), reverse=self.op in ("<", "<="))
+        return sorted(self.rows, key=lambda r: (r[1] != r[1], 0 if r[1] != r[1] else r[1], r[0]), reverse=self.op in ("<", "<="))  # NaN is the largest
 
 
 def holds(attr: Column, op: str, value) -> Column:
@@ -64,20 +65,44 @@ def match_constants(df: DataFrame, c: Constants, method: str = AUTO) -> DataFram
 def rank_constants(df: DataFrame, c: Constants, *, literal_limit: int = 1000) -> DataFrame:
     """df with `rank`, the number of constants that a row meets; rows that meet none are gone. No row is doubled.
 
-    Up to literal_limit constants the count is a column expression; beyond it, an Arrow function searches a sorted array.
+    Up to literal_limit constants, and for types that search_key does not know, the count is a column expression; beyond
+    it, an Arrow function searches a sorted array. Both compare in the attribute's type.
     """
     ordered = [v for _, v in c.weakest_first()]
-    attr = F.col(c.attr)
-    if len(ordered) <= literal_limit:
-        kind = df.schema[c.attr].dataType
+    attr, kind = F.col(c.attr), df.schema[c.attr].dataType
+    if len(ordered) <= literal_limit or search_key(attr, kind) is None:
         rank = F.size(F.filter(F.array(*[F.lit(v).cast(kind) for v in ordered]), lambda x: {">": x < attr, "<": x > attr, ">=": x <= attr, "<=": x >= attr}[c.op]))
-        return df.where(attr.isNotNull() & holds(attr, c.op, F.lit(ordered[0]))).withColumn("rank", rank)
+        return df.where(attr.isNotNull() & holds(attr, c.op, F.lit(ordered[0]).cast(kind))).withColumn("rank", rank)
     from ..functions.udfs import rank_function
 
-    ranked = df.where(attr.isNotNull()).withColumn("rank", rank_function(sorted(ordered), c.op)(attr.cast("double")))
+    values = _in_type(df.sparkSession, ordered, kind)
+    ranked = df.where(attr.isNotNull()).withColumn("rank", rank_function(values, c.op)(search_key(attr, kind)))
     return ranked.where("rank > 0")
 
 
+def search_key(col: Column, kind: T.DataType) -> Column | None:
+    """A column of kind as numbers or strings that an array holds exactly and in Spark's order; None if there are none."""
+    if isinstance(kind, T.IntegralType):
+        return col.cast("long")
+    if isinstance(kind, (T.FloatType, T.DoubleType)):
+        return col.cast("double")
+    if isinstance(kind, T.DateType):
+        return F.unix_date(col).cast("long")
+    if isinstance(kind, T.TimestampType):
+        return F.unix_micros(col)
+    return col if kind == T.StringType() else None
+
+
+def _in_type(spark: SparkSession, values: list, kind: T.DataType) -> list:
+    """Search keys of constants once they are cast to kind, as Spark casts them."""
+    own = {type(v) for v in values}
+    name = {int: "long", float: "double", str: "string"}.get(next(iter(own))) if len(own) == 1 else None
+    if name:
+        rows = spark.createDataFrame([(v,) for v in values], f"v {name}").select(search_key(F.col("v").cast(kind), kind))
+        return [r[0] for r in rows.collect()]  # as many as constants
+    return list(spark.range(1).select(F.array(*[search_key(F.lit(v).cast(kind), kind) for v in values])).first()[0])
+
+
 def expand_ranks(ranked: DataFrame, c: Constants) -> DataFrame:
     """A row for each constant of a row's prefix."""
     ids = F.array(*[F.lit(i).cast("int") for i, _ in c.weakest_first()])

@@ -195,3 +195,21 @@ def test_generators(spark):
     assert max(t) == 0.8 and sum(t) / 100 == pytest.approx(0.2)
     assert [W.share_to_x(s) for s in (0.02, 0.2, 0.4, 0.8)] == [10, 91, 167, 286]
     assert W.event_sequence(2, 6).count("S") == 4 and W.event_sequence(0.5, 6).count("R") == 4
+
+
+@pytest.mark.parametrize("op", [">", ">=", "<", "<="])
+@pytest.mark.parametrize("kind", ["bigint", "double", "float", "string", "date", "timestamp", "decimal(20,0)"])
+def test_ranks_do_not_depend_on_the_number_of_constants(spark, kind, op):
+    big = 1 << 53
+    values = {
+        "bigint": [big + k for k in range(-3, 4)], "double": [-1.5, -0.0, 0.0, 2.5, float("inf"), float("nan")], "float": [0.1, 0.25, 3.5, float("nan")], "string": ["2024-01-04", "2024-01-05", "", "Z", "a", "é", "\U0001f600", "\uffff"],
+        "date": ["2024-01-04", "2024-01-05", "1969-12-31"], "timestamp": ["2024-01-05 00:00:00.000001", "2024-01-05 00:00:00", "1969-12-31 23:59:59.999999"], "decimal(20,0)": [big + k for k in range(-3, 4)],
+    }[kind]
+    rows = spark.createDataFrame([(i, v) for i, v in enumerate([*values, None])], ["i", "v"]).withColumn("v", F.col("v").cast(kind))
+    c = match.Constants.of("v", op, values)
+    want = sorted((r["i"], r["rank"]) for r in match.rank_constants(rows, c).select("i", "rank").collect())
+    got = sorted((r["i"], r["rank"]) for r in match.rank_constants(rows, c, literal_limit=0).select("i", "rank").collect())
+    assert want and got == want
+    pairs = [sorted(tuple(r) for r in match.expand_ranks(match.rank_constants(rows, c, literal_limit=k), c).select("i", "const_id").collect()) for k in (1000, 0)]
+    nested = rows.crossJoin(spark.createDataFrame(list(c.rows), ["const_id", "c"]).withColumn("c", F.col("c").cast(kind))).where(match.holds(F.col("v"), op, F.col("c"))).select("i", "const_id").collect()
+    assert pairs[0] == pairs[1] == sorted(tuple(r) for r in nested)
