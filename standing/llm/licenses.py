@@ -4,8 +4,9 @@ A template of n shingles is sought in windows of three blocks of B shingles, B t
 n <= 2B + 1: wherever it stands, one window holds all of it, and its shingles are a third or more of the
 window's (a quarter, if only 80 % of them are there). A band is one MinHash value; at that similarity 48 bands
 miss a window with a probability below 1e-6 (for templates of one or two shingles, where B is 2, below 2e-4).
-Windows that share a band with a template are candidates; the share of the template's shingles among the
-window's decides, on the words themselves.
+A window that shares a band with a template makes the template a candidate of its text; the share of the
+template's shingles among all of the text's decides, on the words themselves. So windows only retrieve: words
+inserted into a template do not hide it, as a band agrees wherever the template's smallest shingle is a window's.
 """
 
 from __future__ import annotations
@@ -100,20 +101,20 @@ class Templates:
             some[[v & 0xFFFF for _, v in keys]] = True
             self.blocks[b] = some, dict(keys)
 
-    def candidates(self, hashes: list[np.ndarray]) -> Iterator[tuple[int, int, int, str]]:
-        """(text, first shingle, shingle after the last, template) of windows that share a band with a template."""
+    def candidates(self, hashes: list[np.ndarray]) -> Iterator[tuple[int, str]]:
+        """(text, template) where a window of the text shares a band with the template."""
         lengths = np.array([len(h) for h in hashes])
         if not lengths.sum():
             return
         low = minhashes(np.concatenate(hashes))
         offset = np.concatenate([[0], np.cumsum(lengths)])
-        starts, size = np.arange(offset[-1]), 1
+        starts = np.arange(offset[-1])
         for block in range(1, max(self.blocks).bit_length()):
             # Blocks of twice the length: pairs of neighbours from the start of each text on.
             block = 1 << block
             text = np.searchsorted(offset, starts, side="right") - 1
             heads = np.flatnonzero((starts - offset[text]) % block == 0)
-            low, starts, text, size = np.minimum.reduceat(low, heads, axis=0), starts[heads], text[heads], block
+            low, starts, text = np.minimum.reduceat(low, heads, axis=0), starts[heads], text[heads]
             if block not in self.blocks:
                 continue
             some, keys = self.blocks[block]
@@ -122,16 +123,17 @@ class Templates:
                 near = (text[k:] == text[:-k])[:, None]
                 np.minimum(window[:-k], low[k:], out=window[:-k], where=near)
             done = set()
+            of = text.tolist()
             for w, band in zip(*np.nonzero(some[window & np.uint64(0xFFFF)]), strict=True):
                 for name in keys.get((int(band), int(window[w, band])), ()):
-                    if (w, name) not in done:
-                        done.add((w, name))
-                        i = int(text[w])
-                        yield i, int(starts[w] - offset[i]), int(min(starts[w] + 3 * size, offset[i + 1]) - offset[i]), name
+                    if (of[w], name) not in done:
+                        done.add((of[w], name))
+                        yield of[w], name
 
     def scan(self, texts: list[str | None], known: dict[str, int], least: float, step: int = 60_000) -> list[dict[str, float]]:
-        """Per text the best containment of each template found. Texts go through in runs of about step shingles, long ones in overlapping parts."""
+        """Per text the containment of each template found. Texts go through in runs of about step shingles, long ones in overlapping parts."""
         found: list[dict[str, float]] = [{} for _ in texts]
+        likely: dict[int, set[str]] = defaultdict(set)
         words = [words_in(t) for t in texts]
         overlap = 3 * max(self.blocks) + self.width
         parts: list[tuple[int, int]] = []
@@ -139,13 +141,8 @@ class Templates:
 
         def flush() -> None:
             hashes = [hashed_shingles(words[i][a : a + step], known, self.width) for i, a in parts]
-            for k, s, e, name in self.candidates(hashes):
-                i, a = parts[k]
-                template = self.sets[name]
-                own = words[i][a + s : min(a + step, a + e + self.width - 1)]
-                share = len(template.intersection(shingles(own, self.width))) / len(template)
-                if share >= least and share > found[i].get(name, 0):
-                    found[i][name] = share
+            for k, name in self.candidates(hashes):
+                likely[parts[k][0]].add(name)
             parts.clear()
 
         for i, w in enumerate(words):
@@ -157,6 +154,12 @@ class Templates:
                         flush()
                         held = 0
         flush()
+        for i, names in likely.items():
+            own = frozenset(shingles(words[i], self.width))
+            for name in names:
+                share = len(self.sets[name] & own) / len(self.sets[name])
+                if share >= least:
+                    found[i][name] = share
         return found
 
 

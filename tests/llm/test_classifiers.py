@@ -163,3 +163,15 @@ def test_license_windows_in_long_texts_go_through_in_parts():
     for at in range(0, 3000, 250):
         text = " ".join(filler[:at]) + " " + licenses.TEMPLATES["isc"] + " " + " ".join(filler[at:])
         assert list(index.scan([text], {}, 0.8, step=1000)[0]) == ["isc"]
+
+
+@pytest.mark.parametrize("gap", [15, 40, 300])
+def test_licenses_with_inserted_words_are_found_at_every_offset(gap):
+    index = licenses.Templates(licenses.TEMPLATES)
+    for name in ("isc", "mit", "apache-2.0"):
+        w, template = licenses.words_in(licenses.TEMPLATES[name]), index.sets[name]
+        halves = w[:17], w[17:]
+        texts = [" ".join([*(f"a{k}" for k in range(at)), *halves[0], *(f"b{k}" for k in range(gap)), *halves[1], *(f"c{k}" for k in range(100))]) for at in range(40)]
+        share = len(template & set(licenses.shingles(licenses.words_in(texts[0])))) / len(template)
+        assert 0.8 <= share < 1
+        assert [x.get(name) for x in index.scan(texts, {}, 0.8)] == [share] * len(texts)
