@@ -846,8 +846,9 @@ def shared_event_checksum(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
-    schema = table(spark, sf_dir, "events").schema
-    raw = stream.source(spark, sf_dir, schema, only="events.parquet")
+    rows = table(spark, sf_dir, "events")
+    path, several = stream.arrivals(rows, "ts")
+    raw = stream.source(spark, path, rows.schema, files_per_batch=several)
     return raw.select("event_id", F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").alias("cust_id"), "event_type", F.round(F.col("value") * 100).cast("long").alias("value_cents"), F.get_json_object("props", "$.k").cast("int").alias("k"))
 
 

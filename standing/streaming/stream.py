@@ -21,6 +21,28 @@ def source(spark: SparkSession, path: str, schema: T.StructType, *, files_per_ba
     return (reader.option("pathGlobFilter", only) if only else reader).parquet(path)
 
 
+def arrivals(rows: DataFrame, at: str, *, files: int = 8) -> tuple[str, int]:
+    """A new folder of rows for source, in files by ranges of at that count as written in that order, and files per batch.
+
+    Where ranges are dealt to more files than asked for, a batch has several.
+
+    So a table stored in any way and order comes in several batches, none of them late for a watermark.
+    """
+    spark = rows.sparkSession
+    path = scratch(spark, "arrivals")
+    rows.repartitionByRange(files, at).sortWithinPartitions(at).write.parquet(path)
+    folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    fs = folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    made = lambda: sorted((f for f in fs.listStatus(folder) if f.getPath().getName().startswith("part-")), key=lambda f: f.getPath().getName())
+    first = min((f.getModificationTime() for f in made()), default=0) - 1000 * files
+    for k, f in enumerate(made()):
+        fs.setTimes(f.getPath(), first + 1000 * k, -1)
+    times = [f.getModificationTime() for f in made()]
+    if times != sorted(set(times)):
+        raise RuntimeError(f"the store of {path} keeps no file times: batches would come in another order")
+    return path, max(1, -(-len(times) // files))
+
+
 def run_to_end(stream: DataFrame, each: Callable[[DataFrame, int], None], checkpoint: str) -> None:
     """All that is there now, batch by batch. A batch that is repeated after a failure has its old number."""
     q = stream.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
@@ -100,13 +122,17 @@ def upserts_to_changes(stream: DataFrame, key: str, columns: list[str]) -> DataF
 
 
 def to_table(stream: DataFrame, tag: str, *, mode: str = "append") -> DataFrame:
-    """A stream run over all that is there, and its rows read back from the shared folder."""
+    """A stream run over all that is there, and its rows read back from the shared folder: in complete mode those of the last batch."""
     spark = stream.sparkSession
     path, schema = scratch(spark, tag), stream.schema
+    numbers: list[int] = []
 
     def each(batch: DataFrame, number: int) -> None:
         batch.write.mode("overwrite").parquet(f"{path}/batch={number}")  # a repeated batch replaces itself
+        numbers.append(number)
 
     q = stream.writeStream.outputMode(mode).foreachBatch(each).option("checkpointLocation", scratch(spark, f"{tag}-state")).trigger(availableNow=True).start()
     q.awaitTermination()
+    if mode == "complete" and numbers:
+        return spark.read.schema(schema).parquet(f"{path}/batch={max(numbers)}")
     return spark.read.schema(schema).option("basePath", path).parquet(f"{path}/batch=*") if q.recentProgress else spark.createDataFrame([], schema)

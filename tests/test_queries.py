@@ -1,10 +1,16 @@
 """Every query with SQL against DuckDB, and the sweeps' orderings."""
 
+import itertools
+import pathlib
+
 import pytest
+from pyspark.sql import functions as F
 from sqlcheck import connection, same
 
 from standing import experiments
 from standing.queries import ORACLE_SQL, QUERIES
+from standing.sources.scratch import scratch
+from standing.streaming import stream
 
 
 @pytest.fixture(scope="module")
@@ -51,3 +57,28 @@ def test_calibration_and_agreement():
     assert experiments.calibrated(times, evals, hashes, pages) == pytest.approx(unit, rel=1e-3)
     assert experiments.agreement({"a": 1, "b": 2, "c": 3}, {"a": 10, "b": 20, "c": 30}) == {"pairs": 1.0, "error": pytest.approx(0)}
     assert experiments.agreement({"a": 1, "b": 2}, {"a": 2, "b": 1})["pairs"] == 0
+
+
+@pytest.fixture(scope="module")
+def parted_dir(spark, sf_dir, tmp_path_factory):
+    """The same tables, events as a folder of part files in no order."""
+    made = tmp_path_factory.mktemp("parted")
+    for p in pathlib.Path(sf_dir).glob("*.parquet"):
+        if p.name != "events.parquet":
+            (made / p.name).symlink_to(p)
+    spark.read.parquet(f"{sf_dir}/events.parquet").repartition(5).write.parquet(str(made / "events.parquet"))
+    return str(made)
+
+
+@pytest.mark.parametrize("name", sorted(q for q in ORACLE_SQL if q.startswith("stream_")))
+def test_streams_read_tables_of_several_files(spark, parted_dir, name):
+    same(QUERIES[name](spark, parted_dir), connection(parted_dir), ORACLE_SQL[name])
+
+
+def test_arrivals_come_in_order_and_in_several_batches(spark, parted_dir):
+    rows = spark.read.parquet(f"{parted_dir}/events.parquet")
+    seen = {}
+    stream.run_to_end(stream.source(spark, stream.arrivals(rows, "ts")[0], rows.schema), lambda batch, k: seen.update({k: batch.agg(F.min("ts"), F.max("ts"), F.count("*")).first()}), scratch(spark, "arrivals-state"))
+    got = [seen[k] for k in sorted(seen)]
+    assert len(got) > 1 and sum(r[2] for r in got) == rows.count()
+    assert all(a[1] <= b[0] for a, b in itertools.pairwise(got))
