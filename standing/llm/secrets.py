@@ -52,7 +52,7 @@ MORE_RULES = (
     Rule("jwt", r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}"),
     Rule("google", r"AIza[A-Za-z0-9_-]{35}"),
     Rule("stripe", r"[sr]k_live_[A-Za-z0-9]{20,}"),
-    Rule("url_login", r"[a-z][a-z0-9+]{1,15}://[^\s/:@]{1,64}:[^\s/:@]{3,64}@[A-Za-z0-9.-]+"),
+    Rule("url_login", r"[a-z][a-z0-9+]{1,15}://[^\s/:@]+:[^\s/:@]{3,}@[A-Za-z0-9.-]+"),
 )
 RULES = BASE_RULES + MORE_RULES
 

@@ -79,3 +79,11 @@ def test_masking(spark):
 @pytest.mark.parametrize("spans, want", [([], "abcdef"), ([(0, 0, 2), (1, 1, 3)], "*def"), ([(0, 0, 1), (5, 0, 6)], "*bcde*")])
 def test_redaction(spans, want):
     assert secrets.redact("abcdef", spans, "*") == want
+
+
+def test_logins_of_any_length_are_found_and_masked():
+    urls = [f"https://{'u' * a}:{'p' * b}@host.example" for a in (1, 64, 65, 300) for b in (3, 64, 65, 500)]
+    place = [r.kind for r in secrets.RULES].index("url_login")
+    for url, spans in zip(urls, secrets.scan([f"see {u} there" for u in urls]), strict=True):
+        assert (4, place, 4 + len(url)) in spans
+        assert secrets.redact(f"see {url} there", spans) == "see [SECRET] there"
