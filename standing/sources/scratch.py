@@ -8,12 +8,22 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 
-def scratch(spark: SparkSession, tag: str) -> str:
-    """A new path under the session's checkpoint folder; one under the temporary folder only where none is set."""
+def shared_dir(spark: SparkSession) -> str:
+    """The folder all executors share: spark.checkpoint.dir of the session. In local mode, where one machine is all, one of our own if that is unset."""
     sc = spark.sparkContext
     if not sc.getCheckpointDir():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or os.path.join(os.environ.get("TMPDIR", "/tmp"), f"work-{sc.applicationId}"))
-    return f"{sc.getCheckpointDir()}/{tag}-{uuid.uuid4().hex}"
+        own = sc.getConf().get("spark.checkpoint.dir")
+        if not own:
+            if not sc.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+            own = os.path.join(os.environ.get("TMPDIR", "/tmp"), f"work-{sc.applicationId}")
+        sc.setCheckpointDir(own)
+    return sc.getCheckpointDir()
+
+
+def scratch(spark: SparkSession, tag: str) -> str:
+    """A new path under the shared folder."""
+    return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
 
 
 def stored(df: DataFrame, tag: str) -> DataFrame:
