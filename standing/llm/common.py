@@ -6,11 +6,12 @@ import io
 import os
 import uuid
 import zipfile
-from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.scratch import scratch, shared_dir, stored
+
 PACKAGE = __name__.split(".")[0]
 
 
@@ -36,16 +37,8 @@ def ship_package(spark: SparkSession) -> None:
     sc._shipped_package = PACKAGE
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir of the session, own one only where it is unset."""
-    sc = spark.sparkContext
-    if not sc.getCheckpointDir():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or os.path.join(os.environ.get("TMPDIR", "/tmp"), f"shared-{sc.applicationId}"))
-    return sc.getCheckpointDir()
-
-
 def work_path(spark: SparkSession, tag: str) -> str:
-    return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+    return scratch(spark, tag)
 
 
 def remove(spark: SparkSession, path: str) -> None:
@@ -57,31 +50,31 @@ def remove(spark: SparkSession, path: str) -> None:
 
 def written(df: DataFrame, tag: str) -> DataFrame:
     """df as a Parquet table in the shared folder, read again: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = work_path(spark, tag)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return stored(df, tag)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def spread(df: DataFrame, *cols: str) -> DataFrame:
-    """Deal rows out evenly by a hash of all of cols and a row's own content, so no single key makes a hot task."""
-    return df.repartition(*[F.col(c) for c in cols])
+def dealt_join(rows: DataFrame, names: DataFrame, keys: list[str], named: list[str], *, count: str, by: str, share: int = 1000, salts: int = 64) -> DataFrame:
+    """rows left-joined with names, which has one row per key and in `count` how many of rows have that key.
+
+    Keys that hold more than a 1/share of all of them, fewer than share keys by that, are dealt over salts tasks by a
+    hash of the column by and their names repeated for each; so a key of any number of rows makes no long task.
+    names should be a stored table: Spark broadcasts it if its size is below the session's limit. Null keys match
+    null keys. named are the columns of names that come along.
+    """
+    total = names.agg(F.sum(count)).first()[0] or 0
+    hot = names.where(F.col(count) > total / share).select(*[F.col(k).alias(f"_hot_{i}") for i, k in enumerate(keys)], F.lit(True).alias("_is_hot"))
+    alike = [rows[k].eqNullSafe(hot[f"_hot_{i}"]) for i, k in enumerate(keys)]
+    marked = rows.join(F.broadcast(hot), alike, "left").drop(*[f"_hot_{i}" for i in range(len(keys))])
+    marked = marked.withColumn("_salt", F.when(F.col("_is_hot"), F.pmod(F.xxhash64(by), F.lit(salts))).otherwise(0).cast("int")).drop("_is_hot")
+    many = F.when(F.col(count) > total / share, F.sequence(F.lit(0), F.lit(salts - 1))).otherwise(F.array(F.lit(0)))
+    side = names.select(*[F.col(k).alias(f"_key_{i}") for i, k in enumerate(keys)], *named, F.explode(many).alias("_of"))
+    met = [marked[k].eqNullSafe(side[f"_key_{i}"]) for i, k in enumerate(keys)]
+    return marked.join(side, [*met, marked["_salt"] == side["_of"]], "left").drop("_salt", "_of", *[f"_key_{i}" for i in range(len(keys))])
 
 
 def utf8(text: str | None) -> bytes:
     return b"" if text is None else text.encode("utf-8", "surrogatepass")
-
-
-def batches_of(it: Iterator, size: int) -> Iterator[list]:
-    held: list = []
-    for x in it:
-        held.append(x)
-        if len(held) >= size:
-            yield held
-            held = []
-    if held:
-        yield held

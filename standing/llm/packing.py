@@ -2,13 +2,19 @@
 
 Every partition packs its own pieces by best fit and emits the nearly full bins. Underfull bins travel on as
 items of a merge tree: groups of partitions meet, pack again by best fit, emit, and so on up to one root.
-Only bin numbers and lengths travel; texts are tokenized once. No piece is dropped: a group that would send
-more than `forward_limit` underfull bins upwards emits its fullest ones as they are.
+Only bin numbers and lengths travel; texts are tokenized once, and no piece is dropped.
+
+Best fit opens a bin only where no open one has room, so any two bins of one run hold more than a capacity together:
+a group leaves at most one bin that is half full or less, and two bins that later share a sequence are never both
+fuller than half. So over G groups no more than G underfull bins can ever be joined with others. A group sends its
+G + 1 emptiest underfull bins on and emits the rest, which no merge could make fuller; that bound follows from the
+number of groups alone and shrinks with every round.
 """
 
 from __future__ import annotations
 
 import json
+import re
 import sys
 import zlib
 from array import array
@@ -23,6 +29,8 @@ from .common import ship_package, written
 
 #: The split of byte-level BPE vocabularies of this family, a fixed value of their format.
 BYTE_LEVEL_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+#: Runs of white space that the faster library's pattern gives up on; its limit lies near a million.
+_LONG_SPACE = re.compile(r"\s{100000}")
 _ENCODERS: dict[str, "Encoder"] = {}
 
 
@@ -42,7 +50,8 @@ class Encoder:
     """Token ids of texts as little-endian bytes of 32-bit numbers.
 
     A byte-level vocabulary whose ids rank its merges is run by the faster of the two public libraries, with the
-    same ids; any other tokenizer file, and a text that holds an added token's string, by its own library.
+    same ids; any other tokenizer file, a text that holds an added token's string, and one with a very long run of
+    white space, by its own library.
     """
 
     def __init__(self, path: str) -> None:
@@ -71,7 +80,7 @@ class Encoder:
         return self._whole
 
     def encode(self, text: str) -> bytes:
-        if self.fast is None or any(x in text for x in self.added):
+        if self.fast is None or any(x in text for x in self.added) or len(text) >= 100_000 and _LONG_SPACE.search(text):
             ids = self.whole.encode(text, add_special_tokens=False).ids
         else:
             ids = self.fast(text)
@@ -120,21 +129,21 @@ def best_fit(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray
     return bins, offsets, np.asarray(filled, dtype=np.int64)
 
 
-def _goes_on(filled: np.ndarray, capacity: int, slack: int, limit: int) -> np.ndarray:
-    """Which bins travel on: the underfull ones, at most limit of them, the emptiest."""
+def _goes_on(filled: np.ndarray, capacity: int, slack: int, groups: int) -> np.ndarray:
+    """Which bins travel on: the underfull ones, of more than groups + 1 the emptiest; the others can't be joined any more."""
     on = filled < capacity - slack
-    if on.sum() > limit:
+    if on.sum() > groups + 1:
         some = np.flatnonzero(on)
         on[:] = False
-        on[some[np.argsort(filled[some], kind="stable")[:limit]]] = True
+        on[some[np.argsort(filled[some], kind="stable")[: groups + 1]]] = True
     return on
 
 
-def _merger(level: int, last: bool, capacity: int, slack: int, limit: int):
+def _merger(level: int, groups: int, capacity: int, slack: int):
     def merge(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values("_bin", ignore_index=True)
         bins, offsets, filled = best_fit(frame["_fill"].to_numpy(), capacity)
-        on = np.zeros(len(filled), dtype=bool) if last else _goes_on(filled, capacity, slack, limit)
+        on = _goes_on(filled, capacity, slack, groups) if groups > 1 else np.zeros(len(filled), dtype=bool)
         group = int(key[0])
         return pd.DataFrame({"_bin": frame["_bin"], "_next": bins + ((level << 56) + (group << 32)), "_at2": offsets, "_group": group, "_fill": np.where(on, filled, 0)[bins]})
 
@@ -144,7 +153,8 @@ def _merger(level: int, last: bool, capacity: int, slack: int, limit: int):
 def tokenized_pieces(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", capacity: int = 1024, end_id: int = 2, tokenizer: str | None = None) -> DataFrame:
     """A row per piece of each document's ids, end_id appended (null text: only end_id).
 
-    Columns: doc_id, piece, start, length, ids_crc32. A repeated row gives its pieces again; an empty table gives none.
+    Columns: doc_id, piece, start, length, ids_crc32. A text of any length is tokenized as a whole; an empty one is
+    end_id only. A repeated row gives its pieces again; an empty table gives none; extra columns are not looked at.
     """
     ship_package(docs.sparkSession)
     path = tokenizer or default_tokenizer()
@@ -169,13 +179,14 @@ def tokenized_pieces(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
     return plain.mapInPandas(run, f"doc_id {kind}, piece int, start long, length long, ids_crc32 long")
 
 
-def pack(pieces: DataFrame, *, capacity: int = 1024, slack: int = 4, fan_in: int = 8, forward_limit: int = 200_000) -> DataFrame:
+def pack(pieces: DataFrame, *, capacity: int = 1024, slack: int = 4, fan_in: int = 8) -> DataFrame:
     """Add sequence_id and offset to pieces (column length, 1 to capacity), which must be a stored table.
 
-    slack: a bin with no more room than this is emitted; fan_in: groups that meet in a merge round.
+    slack: a bin with no more room than this is emitted; fan_in: groups that meet in a merge round. Pieces of equal
+    length go by their order in the table, repeated ones are pieces of their own, and an empty table gives none.
     """
     ship_package(pieces.sparkSession)
-    own = pieces.columns
+    own, groups, level = pieces.columns, max(1, pieces.rdd.getNumPartitions()), 0
 
     def first(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         from pyspark import TaskContext
@@ -187,23 +198,21 @@ def pack(pieces: DataFrame, *, capacity: int = 1024, slack: int = 4, fan_in: int
         all_rows = pd.concat(held, ignore_index=True)
         bins, offsets, filled = best_fit(all_rows["length"].to_numpy(), capacity)
         all_rows["_bin"], all_rows["_at"], all_rows["_group"] = bins + (part << 32), offsets, part
-        all_rows["_fill"] = np.where(_goes_on(filled, capacity, slack, forward_limit), filled, 0)[bins]
+        all_rows["_fill"] = np.where(_goes_on(filled, capacity, slack, groups), filled, 0)[bins]
         yield all_rows
 
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in pieces.schema)
     laid = written(pieces.mapInPandas(first, f"{kinds}, _bin long, _at long, _group long, _fill long"), "packed")
-    groups, level = max(1, pieces.rdd.getNumPartitions()), 0
     left = laid.where("_fill > 0 and _at = 0").select("_bin", "_group", "_fill")
     found: list[DataFrame] = []
     while True:
         level += 1
         groups = -(-groups // fan_in)
-        last = groups == 1
-        merge = _merger(level, last, capacity, slack, forward_limit)
+        merge = _merger(level, groups, capacity, slack)
         met = left.withColumn("_group", F.expr(f"_group div {fan_in}")).groupBy("_group").applyInPandas(merge, "_bin long, _next long, _at2 long, _group long, _fill long")
         met = written(met, f"merged{level}")
         found.append(met.select("_bin", "_next", "_at2"))
-        if last:
+        if groups == 1:
             break
         left = met.where("_fill > 0 and _at2 = 0").select(F.col("_next").alias("_bin"), "_group", "_fill")
     # From the root down: where each bin of the first round has come to lie.
@@ -217,6 +226,6 @@ def pack(pieces: DataFrame, *, capacity: int = 1024, slack: int = 4, fan_in: int
 
 
 def pack_documents(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", capacity: int = 1024, end_id: int = 2, tokenizer: str | None = None, **how) -> DataFrame:
-    """Tokenize, cut and pack whole documents; see tokenized_pieces and pack."""
+    """Tokenize, cut and pack whole documents: the columns of tokenized_pieces, which says what becomes of null, empty and long texts, with those of pack."""
     pieces = written(tokenized_pieces(docs, id_col=id_col, text_col=text_col, capacity=capacity, end_id=end_id, tokenizer=tokenizer), "pieces")
     return pack(pieces, capacity=capacity, **how)

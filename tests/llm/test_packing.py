@@ -66,8 +66,34 @@ def test_many_small_partitions_merge(spark):
     assert len(rows) == 3000
     used = len({r["sequence_id"] for r in rows})
     assert used <= 1.02 * sum(lengths) / 100
-    few = packing.pack(written(pieces, "test-pieces"), capacity=100, forward_limit=3).collect()
-    assert len(few) == 3000 and used <= len({r["sequence_id"] for r in few})
+
+
+def merged(parts, capacity, groups_of):
+    """Bins left after a tree of merges over the lengths of each part; groups_of tells how many groups a round's bound counts."""
+    n = len(parts)
+    bins = [packing.best_fit(np.array(p, dtype=np.int64), capacity)[2] for p in parts]
+    done = 0
+    while True:
+        sent = []
+        for filled in bins:
+            on = packing._goes_on(filled, capacity, 4, groups_of(n)) if n > 1 else np.zeros(len(filled), dtype=bool)
+            done += int((~on).sum())
+            sent.append(filled[on])
+        if n == 1:
+            return done
+        n = -(-n // 8)
+        bins = [packing.best_fit(np.concatenate(sent[k * 8 : k * 8 + 8]), capacity)[2] for k in range(n)]
+
+
+@settings(max_examples=300, deadline=None)
+@given(st.lists(st.lists(st.integers(1, 100), max_size=30), min_size=1, max_size=30))
+def test_bins_that_stay_behind_make_no_more_sequences(parts):
+    assert merged(parts, 100, lambda n: n) == merged(parts, 100, lambda n: 10**9)
+
+
+@pytest.mark.parametrize("text", [" " * 3_000_000, "\n" * 3_000_000, "word " + " \t" * 400_000 + "end", "a" * 300_000])
+def test_very_long_texts(text):
+    assert np.frombuffer(packing.encoder(packing.default_tokenizer()).encode(text), dtype="<u4").tolist() == plain_ids(text)[:-1]
 
 
 def test_no_rows(spark):
