@@ -29,7 +29,9 @@ from .common import ship_package
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title noscript iframe template xmp noembed noframes".split())
 #: Elements that never hold main text, whatever the trees say.
-NEVER = frozenset("head script style noscript template iframe object svg canvas math select option textarea button input form nav title".split())
+NEVER = frozenset("head script style noscript template iframe object svg canvas math select option textarea button input nav title".split())
+#: A form that holds a smaller share of the page's text than this never holds main text; larger ones, such as those around whole pages, are up to the trees.
+FORM_SHARE = 0.5
 BLOCKS = frozenset(
     "address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split()
 )
@@ -39,9 +41,12 @@ IMPLIED = {
     "li": ({"li"}, {"ul", "ol", "menu"}), "dt": ({"dt", "dd"}, {"dl"}), "dd": ({"dt", "dd"}, {"dl"}), "tr": ({"tr", "td", "th"}, {"table", "tbody", "thead", "tfoot"}), "td": ({"td", "th"}, {"tr", "table"}),
     "th": ({"td", "th"}, {"tr", "table"}), "option": ({"option"}, {"select"}), "tbody": ({"thead", "tbody", "tr", "td", "th"}, {"table"}),
 }
-_TOKEN = re.compile(r"<!--.*?(?:-->|$)|<!\[CDATA\[.*?(?:\]\]>|$)|<[!?][^>]*(?:>|$)|</?[a-zA-Z][^\s/>]*(?:[^>\"']|\"[^\"]*\"|'[^']*')*(?:>|$)", re.S)
+#: Attributes as a page's reader takes them: a quote opens a value only after an equals sign, and only if another one closes it; otherwise it is a letter like others.
+_ONE = r"[^\s/>][^\s/>=]*+(?:\s*+=(?:\s*+(?:\"[^\"]*+\"|'[^']*+'|[^\s>\"'][^\s>]*+))?)?+"
+_TOKEN = re.compile(rf"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*+>?|</?[a-zA-Z][^\s/>]*+(?:[\s/]++|{_ONE})*+>?", re.S)
 _NAME = re.compile(r"</?([a-zA-Z][^\s/>]*)")
-_ATTRIBUTE = re.compile(r"([^\s\"'<>/=]+)(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'=<>`]+))?")
+_ATTRIBUTE = re.compile(r"([^\s/>][^\s/>=]*+)(?:\s*+=\s*+(\"[^\"]*+\"|'[^']*+'|[^\s>\"'][^\s>]*+))?")
+_RAW_END = {t: re.compile(rf"</{t}(?=[\s/>]|\Z)", re.I | re.A) for t in sorted(RAW)}
 _SPACE = re.compile(r"[ \t\n\r\x0b\x0c]+")
 #: Tokens of class, id, role and aria-label names that speak against and for main text, fixed values.
 AGAINST = tuple(
@@ -76,7 +81,7 @@ def attributes_of(tag: str, name_end: int) -> dict[str, str]:
 def parse(page: str) -> Node:
     """The element tree of a page. End tags without a start are passed over; what is open at the end is closed."""
     root = at = Node("#root")
-    pos, low = 0, page.lower()
+    pos = 0
 
     def text(piece: str) -> None:
         if piece:
@@ -122,11 +127,11 @@ def parse(page: str) -> Node:
         node = Node(tag, at, attributes_of(token, named.end()), place=len(at.inside))
         at.inside.append(node)
         if tag in RAW:
-            end = low.find(f"</{tag}", pos)
-            stop = end if end >= 0 else len(page)
+            end = _RAW_END[tag].search(page, pos)
+            stop = end.start() if end else len(page)
             node.inside.append(page[pos:stop] if tag not in ("title", "textarea") else html.unescape(page[pos:stop]))
             close_at = page.find(">", stop)
-            pos = close_at + 1 if end >= 0 and close_at >= 0 else len(page)
+            pos = close_at + 1 if end and close_at >= 0 else len(page)
         elif tag not in VOID and not token.endswith("/>"):
             at = node
     text(page[pos:])
@@ -181,7 +186,7 @@ def measured(root: Node) -> list[Measured]:
             if up >= 0:
                 found[up].kids.append(me)
         own = found[me]
-        if node.tag in NEVER and node.tag not in ("nav", "form"):
+        if node.tag in NEVER and node.tag != "nav":
             own.controls += node.tag in ("button", "input", "select", "textarea")
             continue
         for x in node.inside:
@@ -244,9 +249,9 @@ def decode(nodes: list[Measured], p: np.ndarray) -> np.ndarray:
         up = nodes[i].up
         drop[up] += drop[i]
         keep[up] += max(drop[i], keep[i])
-    gone = np.zeros(len(nodes), dtype=bool)
+    gone, total = np.zeros(len(nodes), dtype=bool), max(1, nodes[0].text if nodes else 0)
     for i, m in enumerate(nodes):
-        gone[i] = (m.up >= 0 and gone[m.up]) or m.node.tag in NEVER or (i > 0 and drop[i] > keep[i])
+        gone[i] = (m.up >= 0 and gone[m.up]) or m.node.tag in NEVER or (m.node.tag == "form" and m.text < FORM_SHARE * total) or (i > 0 and drop[i] > keep[i])
     return gone
 
 
@@ -384,6 +389,8 @@ def training_pages(n: int, seed: int = 11) -> Iterator[str]:
         whole = before + main + after
         if rng.random() < 0.3:
             whole = f'<div class="{rng.choice(["page", "wrapper", "container", "site"])}">{whole}</div>'
+        if rng.random() < 0.15:  # pages whose body is one form
+            whole = f'<form method=post action="/{word()}"><input type=hidden name={word()}>{whole}</form>'
         yield f"<!DOCTYPE html><html><head><title>{prose(1, 1)}</title></head><body>{whole}</body></html>"
 
 
@@ -428,7 +435,11 @@ def trained(pages: int = 400, seed: int = 11, rounds: int = 50) -> trees.Boosted
 
 
 def extract(pages: DataFrame, model: trees.Boosted | None = None, *, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
-    """A row per row of pages: page_id, url, text (empty if there is none) and n_chars (its code points)."""
+    """A row per row of pages: page_id, url, text (empty if there is none) and n_chars (its code points).
+
+    A null or empty page has no text; a page of any length is read whole, in time that grows with its length.
+    Repeated rows give repeated rows, an empty table gives none, and extra columns are not looked at.
+    """
     ship_package(pages.sparkSession)
     model = model or trained()
 

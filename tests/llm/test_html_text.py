@@ -1,5 +1,6 @@
 import html
 import re
+import time
 
 import numpy as np
 import pytest
@@ -85,3 +86,38 @@ def test_siblings_count_alike_in_families_of_any_size(n):
         assert (row[at["place"]], row[at["place_from_end"]]) == (k, n - 1 - k)
         assert row[at["sibling_text"]] == np.log1p(text) and row[at["sibling_links"]] == sum(x.link for x in near) / max(1, text)
         assert row[at["same_tag_siblings"]] == sum(nodes[j].node.tag == tag for j in family)
+
+
+def test_a_form_around_the_page_is_no_veto(model):
+    page = f"<html><body><form method=post action=/x><input type=hidden name=s><nav><ul><li><a href=/a>Home</a></li></ul></nav><article>{ARTICLE}</article><footer>&copy; x</footer></form></body></html>"
+    assert one(page, model) == WANT
+
+
+def test_letters_that_grow_when_lowered_move_nothing(model):
+    body = ARTICLE.replace("The first", "\u0130" * 300 + " The first")
+    page = f"<html><body><article>{body}</article><script>var a = '<p>no</p>';</SCRIPT ><article>{ARTICLE}</article></body></html>"
+    assert one(page, model) == WANT.replace("The first", "\u0130" * 300 + " The first") + "\n" + WANT
+
+
+@pytest.mark.parametrize("tag", ['<p class="open>', "<p title=don't>", '<p "odd">', "<p a='b>"])
+def test_quotes_without_end_leak_no_markup(model, tag):
+    page = f"<html><body><article>{tag}{ARTICLE[3:]}</article></body></html>"
+    assert one(page, model) == WANT
+
+
+@pytest.mark.parametrize("piece", ["<p " + "a" * 100_000, '<p a="' + "x" * 100_000, "<p " + 'a="' * 50_000, "<p" + " " * 100_000 + "x", "<" * 100_000, "<!--" * 30_000, "<p a='" * 30_000, "</" * 50_000, "<p a=" * 50_000])
+def test_broken_tags_take_linear_time(piece):
+    def seconds(x):
+        begin = time.perf_counter()
+        H.parse(x + "<p>words</p>")
+        return time.perf_counter() - begin
+
+    assert min(seconds(piece), seconds(piece)) < 1.5
+
+
+def test_pages_are_read_whole(spark, model):
+    page = f"<html><body><article>{ARTICLE * 3000}</article><footer>&copy; x</footer></body></html>"
+    df = spark.createDataFrame([(1, "u", page)], "page_id long, url string, html string")
+    for c in ("n_chars", "p", "html_", "text"):
+        df = df.withColumn(c, F.lit("x"))
+    assert H.extract(df, model).first()["text"] == "\n".join([WANT] * 3000)
