@@ -87,6 +87,7 @@ class Templates:
     def __init__(self, templates: dict[str, str], width: int = WIDTH) -> None:
         self.width, known = width, {}
         self.sets = {name: frozenset(shingles(words_in(t), width)) for name, t in templates.items()}
+        self.hashes = np.unique(np.concatenate([hashed_shingles(words_in(t), known, width) for t in templates.values()] or [np.empty(0, dtype=np.uint64)]))
         by_block: dict[int, dict[tuple[int, int], list[str]]] = defaultdict(lambda: defaultdict(list))
         for name, t in templates.items():
             h = np.unique(hashed_shingles(words_in(t), known, width))
@@ -101,6 +102,13 @@ class Templates:
             some[[v & 0xFFFF for _, v in keys]] = True
             self.blocks[b] = some, dict(keys)
 
+    def touched(self, h: np.ndarray) -> bool:
+        """Whether any of the shingles is one of a template's."""
+        if not len(self.hashes):
+            return False
+        at = np.minimum(np.searchsorted(self.hashes, h), len(self.hashes) - 1)
+        return bool((self.hashes[at] == h).any())
+
     def candidates(self, hashes: list[np.ndarray]) -> Iterator[tuple[int, str]]:
         """(text, template) where a window of the text shares a band with the template."""
         lengths = np.array([len(h) for h in hashes])
@@ -141,8 +149,9 @@ class Templates:
 
         def flush() -> None:
             hashes = [hashed_shingles(words[i][a : a + step], known, self.width) for i, a in parts]
-            for k, name in self.candidates(hashes):
-                likely[parts[k][0]].add(name)
+            some = [k for k, h in enumerate(hashes) if self.touched(h)]
+            for k, name in self.candidates([hashes[k] for k in some]):
+                likely[parts[some[k]][0]].add(name)
             parts.clear()
 
         for i, w in enumerate(words):
@@ -166,7 +175,8 @@ class Templates:
 def find_licenses(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", templates: dict[str, str] | None = None, least: float = 0.8) -> DataFrame:
     """A row per row of docs: doc_id, licenses (names in order, comma-joined, empty if none), n_licenses, best_containment.
 
-    Null and empty texts have none. Repeated rows give repeated rows.
+    Null and empty texts have none; texts of any length are scanned whole, in overlapping parts. Names of equal
+    containment are listed all. Repeated rows give repeated rows, an empty table gives none, extra columns are not looked at.
     """
     ship_package(docs.sparkSession)
     texts_of = templates or TEMPLATES
