@@ -24,7 +24,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ship_package, work_path, written
+from .common import dealt_join, ship_package, work_path, written
 
 MAGIC = b"\x1f\x8b\x08"
 VERSION = re.compile(rb"WARC/1\.[01]\r\n")
@@ -63,9 +63,9 @@ def with_revisits(pages: DataFrame, *, id_col: str, uri_col: str, payload_col: s
     """
     own = pages.select(F.col(id_col).alias("page_id"), F.col(uri_col).alias("uri"), F.encode(F.coalesce(F.col(payload_col).cast("string"), F.lit("")), "UTF-8").alias("payload"))
     own = own.withColumn("sha", F.sha1("payload"))
-    # Stored, so that few repeats are broadcast and payloads are shuffled only for many.
-    same = written(own.where(F.octet_length("payload") >= least_bytes).groupBy("sha").agg(F.max("page_id").alias("largest"), F.count("*").alias("n")).where("n > 1").select(F.col("sha").alias("same"), "largest"), "repeated-payloads")
-    joined = own.join(same, own["sha"] == same["same"], "left")
+    # Stored, so that few repeats are broadcast and payloads are shuffled only for many; a payload that very many rows share is dealt over tasks.
+    same = written(own.where(F.octet_length("payload") >= least_bytes).groupBy("sha").agg(F.max("page_id").alias("largest"), F.count("*").alias("n")).where("n > 1"), "repeated-payloads")
+    joined = dealt_join(own, same, ["sha"], ["largest"], count="n", by="page_id")
     return joined.select("page_id", "uri", "payload", "sha", F.expr("case when page_id is null or page_id < largest then largest end").alias("refers_to"))
 
 
@@ -96,15 +96,19 @@ def parse_record(data: bytes, at: int = 0) -> tuple[dict[str, str], bytes, int]:
     """Header fields, block and end of the record at a place in data; ValueError says which check failed."""
     if not VERSION.match(data, at):
         raise ValueError("no version line")
-    end = data.find(b"\r\n\r\n", at)
-    if end < 0:
-        raise ValueError("headers without end")
     fields: dict[str, str] = {}
-    for line in data[at:end].split(b"\r\n")[1:]:
-        name, colon, value = line.partition(b":")
+    end = data.find(b"\r\n", at)
+    while True:  # line by line, so that a broken head costs no more than its sound lines
+        begin, end = end + 2, data.find(b"\r\n", end + 2)
+        if end < 0:
+            raise ValueError("headers without end")
+        if end == begin:
+            break
+        name, colon, value = data[begin:end].partition(b":")
         if not colon:
             raise ValueError("malformed header field")
         fields[name.decode("latin-1").strip().lower()] = value.decode("utf-8", "replace").strip()
+    end -= 2
     if not fields.get("content-length", "").isdigit():
         raise ValueError("no content length")
     stop = end + 4 + int(fields["content-length"])
@@ -141,6 +145,21 @@ def member_at(data: bytes, at: int) -> tuple[bytes, int, str]:
         return b"".join(made), pos, why
 
 
+class Places:
+    """Where the next marker begins, for rising places: each byte is searched once."""
+
+    def __init__(self, data: bytes, marker: bytes) -> None:
+        self.data, self.marker, self.at, self.asked = data, marker, -1, -1
+
+    def after(self, at: int) -> int:
+        """The first place behind at, the data's end if there is none."""
+        if self.at <= at or at < self.asked:
+            self.at, self.asked = self.data.find(self.marker, at + 1), at
+            if self.at < 0:
+                self.at = len(self.data)
+        return self.at
+
+
 def records_in(data: bytes, digests_only: bool = False) -> Iterator[tuple[int, int, dict[str, str] | None, bytes, str]]:
     """As salvage, of uncompressed records. digests_only: a record that states no digest is not trusted."""
     at, bad, why = 0, -1, ""
@@ -171,6 +190,7 @@ def salvage(data: bytes) -> Iterator[tuple[int, int, dict[str, str] | None, byte
     that fails its checksum has a sound block, but its fields are unchecked: it says so in place of "".
     """
     at, bad, why = 0, -1, ""
+    members, versions = Places(data, MAGIC), Places(data, b"WARC/1.")
     reach, taken = 0, []  # what the last broken member has given, and how far: a stored one holds the same bytes plainly
     while at < len(data):
         found: list[tuple[int, int, dict[str, str] | None, bytes, str]] = []
@@ -203,8 +223,7 @@ def salvage(data: bytes) -> Iterator[tuple[int, int, dict[str, str] | None, byte
         if failed:
             if bad < 0:
                 bad, why = at, failed
-            places = [p for p in (data.find(MAGIC, at + 1), data.find(b"WARC/1.", at + 1)) if p >= 0]
-            at = min(places, default=len(data))
+            at = min(members.after(at), versions.after(at))
             continue
         if bad >= 0:
             yield bad, at, None, b"", why
@@ -259,7 +278,11 @@ def read_archives(spark: SparkSession, path: str, *, with_payload: bool = True)
 
 
 def archive_round_trip(pages: DataFrame, *, id_col: str = "page_id", uri_col: str = "url", payload_col: str = "html") -> DataFrame:
-    """Write pages as archives, read them back: page_id, payload_bytes, payload_digest, record_type, refers_to."""
+    """Write pages as archives, read them back: page_id, payload_bytes, payload_digest, record_type, refers_to.
+
+    A null payload is an empty one and a null id comes back as null; pages of any length and repeated rows come back
+    as they are, one row each; an empty table gives none, and extra columns are not looked at.
+    """
     spark = pages.sparkSession
     path = work_path(spark, "warc")
     write_archives(pages, path, id_col=id_col, uri_col=uri_col, payload_col=payload_col)

@@ -3,6 +3,7 @@ import glob
 import gzip
 import hashlib
 import os
+import time
 import zlib
 
 import pytest
@@ -134,3 +135,29 @@ def test_records_of_one_member_are_salvaged_around_the_damage(damage, level):
     if damage in ("digest", "length"):
         assert set(got) == {-1, 0, 1, 2, 3, 5, 6, 7, 8, 9} and len(gaps) == 1
         assert f"bytes {places[4]} to {places[5]}" in gaps[0][3]
+
+
+@pytest.mark.parametrize("kind", ["members", "one member", "plain", "broken members", "broken heads", "markers"])
+def test_time_grows_in_line_with_the_file(kind):
+    """Four times the file takes about four times as long; a search or a copy of the rest for each record would take sixteen times."""
+    def made(n):
+        parts = [warc.record("response", f"<urn:page:{i}>", "u", os.urandom(700), "x", 700, None, "2024-01-01T00:00:00Z") for i in range(n)]
+        if kind == "plain":
+            return b"".join(parts)
+        if kind == "one member":
+            return gzip.compress(b"".join(parts), 1)
+        if kind == "broken heads":
+            return b"".join(b"WARC/1.1\r\nA: b\r\nbroken " + p[20:700] for p in parts)
+        if kind == "markers":
+            return b"\x1f\x8b\x08WARC/1.1\r\n" * (30 * n)
+        whole = [gzip.compress(p, 1) for p in parts]
+        return b"".join(w[:400] + b"?" + w[401:] for w in whole) if kind == "broken members" else b"".join(whole)
+
+    def seconds(data):
+        begin = time.perf_counter()
+        for _ in warc.salvage(data):
+            pass
+        return time.perf_counter() - begin
+
+    small, large = made(1000), made(4000)
+    assert min(seconds(large) for _ in range(3)) < 8 * min(seconds(small) for _ in range(3)) + 0.05
