@@ -21,10 +21,12 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import remove, ship_package, utf8, work_path
+from .common import dealt_join, remove, ship_package, utf8, work_path, written
 
 SEED = 42
 BITS = 64
+#: Tasks that the links of one fingerprint are dealt over.
+SALTS = 8
 _BYTE_BITS = ((np.arange(256)[:, None] >> np.arange(8)) & 1).astype(np.int64)
 
 
@@ -182,14 +184,44 @@ def fingerprints(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInPandas(run, f"doc_id {kind}, print long")
 
 
-def print_links(prints: DataFrame, *, radius: int = 4, blocks: int = 6) -> DataFrame:
-    """Links (a, b) between distinct fingerprints whose closure is the closure of all pairs within radius."""
-    ship_package(prints.sparkSession)
+def finer_masks(mask: int, radius: int, blocks: int) -> list[int]:
+    """A bucket's mask with further bits: those that it leaves out are cut into blocks again, and pairs within radius agree in one of these masks too."""
+    rest = [b for b in range(BITS) if not mask >> b & 1]
+    cuts = [round(k * len(rest) / blocks) for k in range(blocks + 1)]
+    parts = [sum(1 << b for b in rest[a:z]) for a, z in zip(cuts, cuts[1:], strict=False)]
+    return [mask | sum(parts[b] for b in c) for c in combinations(range(blocks), blocks - radius)]
+
+
+def _signed(mask: int) -> int:
+    return mask - (1 << 64) if mask >> 63 else mask
+
+
+def dealt_prints(prints: DataFrame, *, radius: int, blocks: int, most: int) -> DataFrame:
+    """print, c, v: each distinct fingerprint in its bucket of every choice of blocks.
+
+    Buckets with more than `most` fingerprints and more than a ten-thousandth of all rows, so fewer than ten thousand
+    of them, are dealt anew by masks with further bits: no task holds a crowd whole.
+    """
     masks, choices = block_choices(radius, blocks)
     kept = [sum(masks[b] for b in c) for c in choices]
-    signed = [m - (1 << 64) if m >> 63 else m for m in kept]
-    keys = F.array(*[F.struct(F.lit(k).alias("c"), F.col("print").bitwiseAND(F.lit(m)).alias("v")) for k, m in enumerate(signed)])
-    dealt = prints.select("print").distinct().select("print", F.explode(keys).alias("k")).select("print", "k.c", "k.v")
+    keys = F.array(*[F.struct(F.lit(k).alias("c"), F.col("print").bitwiseAND(F.lit(_signed(m))).alias("v")) for k, m in enumerate(kept)])
+    own = prints.select("print").distinct()
+    dealt = own.select("print", F.explode(keys).alias("k")).select("print", "k.c", "k.v")
+    limit = max(most, len(kept) * own.count() // 10_000)
+    hot = written(dealt.groupBy("c", "v").count().where(F.col("count") > limit).select(F.col("c").alias("hc"), F.col("v").alias("hv"), F.lit(True).alias("hot")), "crowded-buckets")
+    if hot.isEmpty():
+        return dealt
+    marked = dealt.join(F.broadcast(hot), (dealt["c"] == hot["hc"]) & (dealt["v"] == hot["hv"]), "left").drop("hc", "hv")
+    finer = [(k, len(kept) * (k + 1) + j, _signed(m)) for k, mask in enumerate(kept) for j, m in enumerate(finer_masks(mask, radius, blocks))]
+    further = prints.sparkSession.createDataFrame(finer, "of int, c2 int, mask long")  # as many rows as choices squared
+    anew = marked.where("hot").join(F.broadcast(further), F.col("c") == F.col("of")).select("print", F.col("c2").alias("c"), F.col("print").bitwiseAND(F.col("mask")).alias("v"))
+    return marked.where("hot is null").select("print", "c", "v").union(anew)
+
+
+def print_links(prints: DataFrame, *, radius: int = 4, blocks: int = 6, most: int = 1_000_000) -> DataFrame:
+    """Links (a, b) between distinct fingerprints whose closure is the closure of all pairs within radius."""
+    ship_package(prints.sparkSession)
+    dealt = dealt_prints(prints, radius=radius, blocks=blocks, most=most)
     # A bucket lies in one partition. Ordering by bucket lets a task hold one partition's run of buckets at a time.
     dealt = dealt.repartition("c", "v").sortWithinPartitions("c", "v")
 
@@ -237,18 +269,20 @@ def closure(links: DataFrame, *, a: str = "a", b: str = "b", rounds: int = 60) -
     """
     spark = links.sparkSession
     path = work_path(spark, "links")
+    deal = lambda df, by: df.withColumn("salt", F.pmod(F.xxhash64(by), F.lit(SALTS)).cast("int"))  # noqa: E731  # a hub's links go to several tasks
+    each = lambda df: df.withColumn("of", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
     links.select(F.col(a).alias("u"), F.col(b).alias("v")).where("u <> v").write.parquet(path)
     for _ in range(rounds):
         edges = spark.read.schema("u long, v long").parquet(path)
         # Towards smaller ones: from every member to its least smaller neighbour.
         low = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
         small = low.groupBy("u").agg(F.min("v").alias("m")).withColumnRenamed("u", "w")
-        step1 = low.join(small, low["u"] == small["w"]).select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
+        step1 = deal(low, "v").join(each(small), (F.col("u") == F.col("w")) & (F.col("salt") == F.col("of"))).select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         # Towards larger ones: larger neighbours of a member join its least neighbour.
         both = step1.union(step1.select("v", "u"))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("w"), F.least("u", "m").alias("m"))
         over = both.where("v > u")
-        step2 = over.join(least, over["u"] == least["w"]).select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        step2 = deal(over, "v").join(each(least), (F.col("u") == F.col("w")) & (F.col("salt") == F.col("of"))).select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         there = work_path(spark, "links")
         step2.write.parquet(there)
         after = spark.read.schema("u long, v long").parquet(there)
@@ -269,14 +303,15 @@ def near_duplicates(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
     A null or empty text has fingerprint zero and links like any other. A null doc_id never names a component.
     Repeated rows and equal ids stay as they are; extra columns are not looked at.
     """
-    from .common import written
-
     own = written(fingerprints(docs, id_col=id_col, text_col=text_col, width=width), "prints")
-    first = written(own.groupBy("print").agg(F.min("doc_id").alias("least")), "distinct")
+    first = written(own.groupBy("print").agg(F.min("doc_id").alias("least"), F.count("*").alias("n")), "distinct")
     ways = closure(print_links(first, radius=radius, blocks=blocks))
     # Copies share a fingerprint, so only distinct ones meet here; of each set the least document is its name.
     named = first.join(ways.withColumnRenamed("member", "print"), "print", "left").withColumn("root", F.coalesce("root", "print"))
     least = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    names = written(named.join(least, "root").select(F.col("print").alias("p"), "component_id"), "names")
-    shown = F.lpad(F.lower(F.hex("print")), 16, "0")
-    return own.join(names, own["print"] == names["p"]).select("doc_id", shown.alias("fingerprint"), "component_id")
+    # A set of very many fingerprints has one name: its fingerprints are dealt over tasks.
+    dealt = named.withColumn("salt", F.pmod(F.xxhash64("print"), F.lit(SALTS)).cast("int"))
+    each = least.select(F.col("root").alias("of_root"), "component_id", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("of"))
+    names = dealt.join(each, (F.col("root") == F.col("of_root")) & (F.col("salt") == F.col("of"))).select("print", "n", "component_id")
+    found = dealt_join(own, written(names, "names"), ["print"], ["component_id"], count="n", by="doc_id")
+    return found.select("doc_id", F.lpad(F.lower(F.hex("print")), 16, "0").alias("fingerprint"), "component_id")

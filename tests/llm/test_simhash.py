@@ -76,6 +76,31 @@ def test_links_close_to_the_same_sets_as_all_pairs(spark):
     assert [got.get(x, x) for x in signed] == want
 
 
+def test_crowded_buckets_are_dealt_anew_and_lose_no_link(spark):
+    p = crowded(40, 3)
+    df = spark.createDataFrame([(int(x),) for x in p.view(np.int64)], "print long")
+    whole = simhash.dealt_prints(df, radius=4, blocks=6, most=10_000)
+    finer = simhash.dealt_prints(df, radius=4, blocks=6, most=20)
+    largest = [d.groupBy("c", "v").count().agg({"count": "max"}).first()[0] for d in (whole, finer)]
+    assert largest[1] < largest[0] and finer.count() > whole.count()
+    got = {r["member"]: r["root"] for r in simhash.closure(simhash.print_links(df, most=20)).collect()}
+    signed = p.view(np.int64).tolist()
+    assert [got.get(x, x) for x in signed] == brute_components([int(x) for x in p], signed)
+
+
+def test_every_pair_within_the_radius_shares_a_finer_mask():
+    masks, choices = simhash.block_choices(4, 6)
+    rng = np.random.default_rng(1)
+    for c in choices:
+        mask = sum(masks[b] for b in c)
+        finer = simhash.finer_masks(mask, 4, 6)
+        assert len(finer) == 15 and all(m & mask == mask for m in finer)
+        rest = [b for b in range(64) if not mask >> b & 1]
+        for _ in range(50):
+            d = sum(1 << int(b) for b in rng.choice(rest, 4, replace=False))
+            assert any(not d & m for m in finer)
+
+
 def test_every_pair_within_the_radius_shares_a_choice_of_blocks():
     masks, choices = simhash.block_choices(4, 6)
     assert sum(masks) == (1 << 64) - 1
