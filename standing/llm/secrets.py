@@ -265,7 +265,9 @@ def redact(text: str, spans: list[tuple[int, int, int]], mark: str = "[SECRET]")
 def find_secrets(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", rules: tuple[Rule, ...] = RULES, base: tuple[str, ...] = ("assign", "access", "hex"), with_text: bool = False) -> DataFrame:
     """A row per row of docs: id, the spans of each base kind counted, the digest of base spans, all spans.
 
-    with_text adds `redacted`, the text with all spans masked (null stays null). Repeated rows give repeated rows.
+    with_text adds `redacted`, the text with all spans masked (null stays null). A null or empty text has no spans, a
+    text of any length is scanned whole. Repeated rows give repeated rows, an empty table gives none, extra columns
+    are not looked at.
     """
     ship_package(docs.sparkSession)
     names = [r.kind for r in rules]
@@ -294,20 +296,20 @@ def find_secrets(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
 
 
 def masked(docs: DataFrame, *, text_col: str = "text", length_col: str = "n_chars", rules: tuple[Rule, ...] = RULES, mark: str = "[SECRET]") -> DataFrame:
-    """docs with secrets of its text masked and, where it has length_col, that column set to the new length of changed texts."""
+    """docs with secrets of its text masked and, where it has length_col, that column set to the new length of changed texts.
+
+    Null texts stay null and null lengths of unchanged texts too; empty and very long texts are scanned whole; repeated
+    rows, extra columns and empty tables pass as they are. Python sees texts only, all else stays in the JVM.
+    """
     ship_package(docs.sparkSession)
-    has_length = length_col in docs.columns
 
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for frame in frames:
-            frame = frame.reset_index(drop=True)
-            texts = [None if not isinstance(t, str) else t for t in frame[text_col]]
-            for i, spans in enumerate(scan(texts, rules)):
-                if spans:
-                    texts[i] = redact(texts[i], spans, mark)
-                    if has_length:
-                        frame.at[i, length_col] = len(texts[i])
-            frame[text_col] = pd.Series(texts, dtype=object)
-            yield frame
-
-    return docs.mapInPandas(run, docs.schema)
+    @F.pandas_udf("string")
+    def clean(texts: pd.Series) -> pd.Series:
+        own = [t if isinstance(t, str) else None for t in texts]
+        return pd.Series([redact(t, spans, mark) if spans else t for t, spans in zip(own, scan(own, rules), strict=True)], dtype=object)
+
+    changed = docs.withColumn("_clean", clean(F.col(text_col)))
+    columns = {text_col: F.col("_clean")}
+    if length_col in docs.columns:
+        columns[length_col] = F.when(~F.col("_clean").eqNullSafe(F.col(text_col)), F.length("_clean").cast(docs.schema[length_col].dataType)).otherwise(F.col(length_col))
+    return changed.select(*[columns.get(c, F.col(c)).alias(c) for c in docs.columns])
