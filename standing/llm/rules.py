@@ -158,18 +158,27 @@ def held_out(id_col: str = "doc_id") -> Column:
 
 
 def train(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", sample: int = 12000) -> RuleModel:
-    """Learn from at most `sample` labelled rows that aren't held out, chosen by a hash of the id."""
+    """Learn from at most `sample` rows of documents with a label that aren't held out, chosen by a hash of the id.
+
+    Without labels all texts score 0.5; with labels of one class they score alike.
+    """
     usable = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull() & ~held_out(id_col))
     picked = usable.groupBy(F.col(id_col).alias("doc_id")).agg(F.max(label_col).cast("long").alias("label_")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).join(F.broadcast(picked), "doc_id")
-    got = with_statistics(rows, extra={"label_": F.col("label_")}).toPandas().sort_values(["doc_id", *STATISTICS], ignore_index=True)
+    # Ids that stand in several rows could make them more than the sample.
+    stats = with_statistics(rows, extra={"label_": F.col("label_")}).orderBy(F.xxhash64("doc_id"), "doc_id", *STATISTICS).limit(sample)
+    got = stats.toPandas().sort_values(["doc_id", *STATISTICS], ignore_index=True)
     if not len(got):
         return RuleModel([], 0.0)
     return fit(got[list(STATISTICS)].to_numpy(), got["label_"].to_numpy(dtype=float))
 
 
 def classify(docs: DataFrame, model: RuleModel, *, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.3) -> DataFrame:
-    """Per row of docs: doc_id, held_out (null ids are not), score and predicted. Null texts score as empty ones."""
+    """Per row of docs: doc_id, held_out (null ids are not), score and predicted.
+
+    Null texts score as empty ones, texts of any length are read whole, equal texts score alike. Repeated rows give
+    repeated rows, an empty table gives none, extra columns are not looked at.
+    """
     stats = with_statistics(docs, id_col=id_col, text_col=text_col)
     scored = stats.select("doc_id", F.coalesce(held_out("doc_id"), F.lit(False)).alias("held_out"), model.score().alias("score"))
     return scored.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
