@@ -4,6 +4,11 @@ Categories are predicted one after another. Each is a logistic model over the wo
 beginnings, and over the probabilities of the categories before it. Those models learn from out-of-fold
 probabilities of the earlier ones, so that they see them as erroneous as they will be later.
 
+Labels say only whether a text is toxic. The categories before the last are kinds of toxicity that are found in the
+training rows: toxic texts are grouped by the telling features that they share (`kinds`), and each group is a
+category of its own. The threshold too comes from the training rows: one with the best F1 of the last link's
+out-of-fold probabilities, the largest where several are as good.
+
 Training takes a bounded sample of labelled rows (`sample`, chosen by a hash of the id); scoring reads all texts.
 """
 
@@ -19,16 +24,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship_package
+from .common import ship_package, written
 
-#: Seeds of two categories, fixed values: names called at people, and contempt for what they do. A labelled toxic text is in a category if it has one of its seeds.
-SEEDS = {
-    "insult": ("idiot", "moron", "loser", "clown", "scum", "fool", "dumbass", "jerk"),
-    "contempt": ("stupid", "pathetic", "worthless", "trash", "disgusting", "garbage", "useless"),
-}
-CATEGORIES = (*SEEDS, "toxic")
-#: From this probability on a text is toxic; clean texts of held-out rows stay far below it.
-THRESHOLD = 0.2
 #: Least evidence for a feature: with hundreds of thousands of them, some with less turn up by chance.
 EVIDENCE = 16.0
 PREFIXES = (4, 5, 6, 7, 8)
@@ -88,11 +85,10 @@ def code_of(feature: str) -> int:
 class Table:
     """The features of the training texts that occur in `least` texts or more, as pairs (row, column).
 
-    While it is fitted a feature is its 32-bit code, so the driver holds numbers only; texts are lists of words.
+    While it is fitted a feature is its 32-bit code, so the driver holds numbers only: an array of distinct codes a text.
     """
 
-    def __init__(self, texts: list[str], least: int = 3) -> None:
-        codes = [np.fromiter(set(map(code_of, features(set(t.split())))), np.uint32) for t in texts]
+    def __init__(self, codes: list[np.ndarray], least: int = 3) -> None:
         found, count = np.unique(np.concatenate(codes), return_counts=True) if codes else (np.empty(0, np.uint32), np.empty(0, int))
         self.codes = found[count >= least]
         cols = []
@@ -100,9 +96,23 @@ class Table:
             at = np.searchsorted(self.codes, c)
             at = at[at < len(self.codes)] if not len(self.codes) else np.where(self.codes[np.minimum(at, len(self.codes) - 1)] == c, at, -1)
             cols.append(at[at >= 0].astype(np.int32))
-        self.row = np.repeat(np.arange(len(texts), dtype=np.int32), [len(c) for c in cols])
+        self.row = np.repeat(np.arange(len(codes), dtype=np.int32), [len(c) for c in cols])
         self.col = np.concatenate(cols) if cols else np.empty(0, dtype=np.int32)
-        self.n = len(texts)
+        self.n = len(codes)
+
+
+def codes_of(words: str) -> np.ndarray:
+    """Distinct codes of the features of a text, given as its words."""
+    return np.fromiter(set(map(code_of, features(set(words.split())))), np.uint32)
+
+
+def names_of(words: str, wanted: set[int]) -> dict[int, set[str]]:
+    """The features of a text whose codes are wanted."""
+    named: dict[int, set[str]] = {}
+    for f in features(set(words.split())):
+        if (c := code_of(f)) in wanted:
+            named.setdefault(c, set()).add(f)
+    return named
 
 
 def chosen_features(table: Table, rows: np.ndarray, y: np.ndarray, most: int, least: int = 3) -> np.ndarray:
@@ -116,12 +126,12 @@ def chosen_features(table: Table, rows: np.ndarray, y: np.ndarray, most: int, le
     # What a feature tells beyond chance: twice the log-likelihood ratio of its texts' classes against the share of positives.
     share = min(max(n1 / (n1 + n0), 1e-6), 1 - 1e-6)
     gain = 2 * (a * np.log(np.maximum(a, 1e-9) / np.maximum(a + b, 1) / share) + b * np.log(np.maximum(b, 1e-9) / np.maximum(a + b, 1) / (1 - share)))
-    telling = np.flatnonzero(((r > 2) & (a >= least) & (gain > EVIDENCE)) | ((r < -2) & (b >= 50)))
+    telling = np.flatnonzero((gain > EVIDENCE) & (((r > 2) & (a >= least)) | (r < -2)))
     value = np.abs(r[telling]) * np.sqrt(np.maximum(a, b)[telling])
     return telling[np.argsort(-value, kind="stable")[:most]]
 
 
-def fit_linear(table: Table, rows: np.ndarray, before: np.ndarray, y: np.ndarray, *, most: int, ridge: float = 0.1, steps: int = 300) -> tuple[Linear, np.ndarray]:
+def fit_linear(table: Table, rows: np.ndarray, before: np.ndarray, y: np.ndarray, *, most: int, ridge: float = 0.1, steps: int = 200) -> tuple[Linear, np.ndarray]:
     """A model fitted on the given rows, and its margins for all rows. Accelerated gradient steps with a scale per weight."""
     cols = chosen_features(table, rows, y, most)
     place = np.full(len(table.codes), -1)
@@ -149,40 +159,87 @@ def fit_linear(table: Table, rows: np.ndarray, before: np.ndarray, y: np.ndarray
     return made, margins(theta)
 
 
-def fit_chain(texts: list[str], targets: dict[str, np.ndarray], folds: np.ndarray, *, most: int = 3000, n_folds: int = 5) -> dict[str, Linear]:
-    """A model for each category in order. Each category's out-of-fold probabilities are inputs of those after it."""
-    table, before = Table(texts), np.zeros((len(texts), 0))
-    chain: dict[str, Linear] = {}
-    everywhere = np.ones(len(texts), dtype=bool)
-    for k, (name, y) in enumerate(targets.items()):
-        chain[name], _ = fit_linear(table, everywhere, before, y, most=most)
-        if k == len(targets) - 1:
-            break
-        out = np.full(len(texts), float(y.mean()) if len(y) else 0.0)
+def kinds(table: Table, y: np.ndarray, n_kinds: int, *, most: int = 200, rounds: int = 20) -> dict[str, np.ndarray]:
+    """Targets kind_1, kind_2, …: positive rows grouped by the telling features that they share, by k-means on unit vectors.
+
+    The first centre is the commonest feature, each other one the row that is farthest from those before. Positive rows
+    without a telling feature are of no kind. Ties go to the earlier kind, so equal rows are of one kind.
+    """
+    cols = chosen_features(table, np.ones(table.n, dtype=bool), y, most)
+    share = np.bincount(table.col, weights=y[table.row], minlength=len(table.codes)) / np.maximum(1, np.bincount(table.col, minlength=len(table.codes)))
+    cols = cols[share[cols] > (y.mean() if len(y) else 0)]
+    place = np.full(len(table.codes), -1)
+    place[cols] = np.arange(len(cols))
+    used = (place[table.col] >= 0) & (y[table.row] > 0)
+    x = np.zeros((table.n, len(cols)))
+    x[table.row[used], place[table.col[used]]] = 1
+    some = np.flatnonzero(x.sum(axis=1) > 0)
+    of = np.full(table.n, -1)
+    if len(some):
+        unit = x[some] / np.linalg.norm(x[some], axis=1, keepdims=True)
+        centres = [np.eye(len(cols))[int(x.sum(axis=0).argmax())]]
+        while len(centres) < n_kinds:
+            centres.append(unit[int((unit @ np.array(centres).T).max(axis=1).argmin())])
+        centre = np.array(centres)
+        for _ in range(rounds):
+            near = (unit @ centre.T).argmax(axis=1)
+            sums = np.array([unit[near == k].sum(axis=0) if (near == k).any() else centre[k] for k in range(n_kinds)])
+            centre = sums / np.maximum(np.linalg.norm(sums, axis=1, keepdims=True), 1e-12)
+        of[some] = (unit @ centre.T).argmax(axis=1)
+    return {f"kind_{k + 1}": (of == k).astype(float) for k in range(n_kinds)}
+
+
+@dataclass
+class Chain:
+    """A model per category in order; the last is toxicity itself, which from threshold on holds."""
+
+    links: dict[str, Linear]
+    threshold: float
+
+
+def best_threshold(p: np.ndarray, y: np.ndarray) -> float:
+    """The threshold with the best F1, the largest of several, in the middle between the probabilities on both sides; 0.5 if all rows are alike."""
+    if not len(y) or y.min() == y.max():
+        return 0.5
+    order = np.argsort(-p, kind="stable")
+    s, hits = p[order], np.cumsum(y[order])
+    f = 2 * hits / (np.arange(1, len(y) + 1) + y.sum())
+    f[:-1][s[:-1] == s[1:]] = -1  # equal probabilities fall on one side
+    k = int(f.argmax())
+    return float((s[k] + (s[k + 1] if k + 1 < len(s) else 0)) / 2)
+
+
+def fit_chain(codes: list[np.ndarray], toxic: np.ndarray, folds: np.ndarray, *, n_kinds: int = 2, most: int = 1000, n_folds: int = 5) -> Chain:
+    """A model for each kind and for toxicity. Each category's out-of-fold probabilities are inputs of those after it.
+
+    The models' weights are by codes; named() gives them their features' names.
+    """
+    table, before = Table(codes), np.zeros((len(codes), 0))
+    links: dict[str, Linear] = {}
+    everywhere = np.ones(len(codes), dtype=bool)
+    for name, y in (kinds(table, toxic, n_kinds) | {"toxic": toxic}).items():
+        links[name], _ = fit_linear(table, everywhere, before, y, most=most)
+        out = np.full(len(codes), float(y.mean()) if len(y) else 0.0)
         for fold in range(n_folds):
             outside = folds == fold
             if outside.any() and not outside.all():
                 _, z = fit_linear(table, ~outside, before, y, most=most)
                 out[outside] = logistic(z[outside])
         before = np.column_stack([before, out])
-    # Names of the codes that have a weight, from the texts again.
-    wanted = {c for m in chain.values() for c in m.weights}
-    names: dict[int, set[str]] = {}
-    for t in texts:
-        for f in features(set(t.split())):
-            if (c := code_of(f)) in wanted:
-                names.setdefault(c, set()).add(f)
-    for m in chain.values():
-        m.weights = {f: x for c, x in m.weights.items() for f in sorted(names[c])}
-    return chain
+    return Chain(links, best_threshold(before[:, -1], toxic))
+
+
+def named(chain: Chain, names: dict[int, set[str]]) -> Chain:
+    """The chain with weights by features instead of codes; features that share a code share its weight."""
+    return Chain({n: Linear({f: x for c, x in m.weights.items() for f in sorted(names.get(c, ()))}, m.earlier, m.bias) for n, m in chain.links.items()}, chain.threshold)
 
 
 class Scorer:
     """Probabilities of all categories of a text."""
 
-    def __init__(self, chain: dict[str, Linear]) -> None:
-        self.chain = chain
-        self.known = frozenset(f for m in chain.values() for f in m.weights)
+    def __init__(self, chain: Chain) -> None:
+        self.links = list(chain.links.values())
+        self.known = frozenset(f for m in self.links for f in m.weights)
         self.starts = frozenset(f[: PREFIXES[0]] for f in self.known if f.endswith("*"))
 
     def __call__(self, text: str | None) -> list[float]:
@@ -191,13 +248,13 @@ class Scorer:
         # Words with a beginning that matters are looked at together, for their counts.
         found = (words | features({w for w in words if w[:first] in starts})) & known
         given: list[float] = []
-        for m in self.chain.values():
+        for m in self.links:
             given.append(float(logistic(m.margin(found, given))))
         return given
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, *, id_col: str, text_col: str, label_col: str, sample: int) -> DataFrame:
-    """doc_id, label and the distinct words of at most `sample` labelled documents, chosen by a hash of the id."""
+    """doc_id, label and the distinct words of at most `sample` rows of documents with a label, chosen by a hash of the id."""
     picked = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("doc_id")).agg(F.max(label_col).alias("label"))
     picked = picked.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
 
@@ -208,34 +265,52 @@ def training_rows(docs: DataFrame, labels: DataFrame, *, id_col: str, text_col:
     # At most `sample` ids and labels are broadcast.
     kind = docs.schema[id_col].dataType.simpleString()
     texts = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).join(F.broadcast(picked), "doc_id")
-    return texts.select("doc_id", "text", F.col("label").cast("int").alias("label")).mapInPandas(run, f"doc_id {kind}, label int, words string")
+    rows = written(texts.select("doc_id", "text", F.col("label").cast("int").alias("label")).mapInPandas(run, f"doc_id {kind}, label int, words string"), "toxic-rows")
+    # Ids that stand in several rows could make them more than the sample.
+    return rows.orderBy(F.xxhash64("doc_id", "words"), "doc_id", "words").limit(sample) if rows.count() > sample else rows
 
 
-def train(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample: int = 6000) -> dict[str, Linear]:
-    """The chain of CATEGORIES learned from a bounded sample of labelled documents."""
+def train(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample: int = 6000) -> Chain:
+    """The chain learned from a bounded sample of labelled documents. Without labels, or with labels of one class, all texts get one probability."""
     ship_package(docs.sparkSession)
-    rows = training_rows(docs, labels, id_col=id_col, text_col=text_col, label_col=label_col, sample=sample).toPandas()
-    rows = rows.sort_values("doc_id", ignore_index=True)
-    texts, toxic = rows["words"].tolist(), rows["label"].to_numpy(dtype=float)
-    targets = {name: toxic * np.array([not set(seeds).isdisjoint(x.split()) for x in texts], dtype=float) for name, seeds in SEEDS.items()} | {"toxic": toxic}
-    return fit_chain(texts, targets, np.arange(len(rows)) % 5)
+    rows = training_rows(docs, labels, id_col=id_col, text_col=text_col, label_col=label_col, sample=sample)
+
+    def coded(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for f in frames:
+            yield pd.DataFrame({"doc_id": f["doc_id"], "label": f["label"], "codes": pd.Series([np.sort(codes_of(w)).tobytes() for w in f["words"]], dtype=object)})
+
+    kind = rows.schema["doc_id"].dataType.simpleString()
+    got = rows.mapInPandas(coded, f"doc_id {kind}, label int, codes binary").toPandas().sort_values(["doc_id", "label", "codes"], ignore_index=True)
+    chain = fit_chain([np.frombuffer(c, dtype=np.uint32) for c in got["codes"]], got["label"].to_numpy(dtype=float), np.arange(len(got)) % 5)
+    wanted = {c for m in chain.links.values() for c in m.weights}
+
+    def found(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for f in frames:
+            pairs = {(c, x) for w in f["words"] for c, xs in names_of(w, wanted).items() for x in xs}
+            yield pd.DataFrame(sorted(pairs), columns=["code", "feature"])
+
+    names: dict[int, set[str]] = {}
+    for r in rows.mapInPandas(found, "code long, feature string").distinct().collect():  # of codes with a weight only
+        names.setdefault(r["code"], set()).add(r["feature"])
+    return named(chain, names)
 
 
-def classify(docs: DataFrame, chain: dict[str, Linear], *, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD, keep_columns: bool = False) -> DataFrame:
-    """Per row of docs its id, a probability per category (p_<name>) and is_toxic (that of the last is threshold or more).
+def classify(docs: DataFrame, chain: Chain, *, id_col: str = "doc_id", text_col: str = "text", threshold: float | None = None, keep_columns: bool = False) -> DataFrame:
+    """Per row of docs its id, a probability per category (p_<name>) and is_toxic (that of the last is threshold or more, the chain's own if none is given).
 
-    Null and empty texts have no features, so the chain's biases decide. keep_columns returns all columns of docs
-    of the rows that aren't toxic instead.
+    Null and empty texts have no features, so the chain's biases decide; texts of any length are read whole. Repeated
+    rows give repeated rows, an empty table gives none, extra columns are not looked at. keep_columns returns all
+    columns of docs of the rows that aren't toxic instead.
     """
     ship_package(docs.sparkSession)
-    score = Scorer(chain)
-    names = [f"p_{n}" for n in chain]
+    score, least = Scorer(chain), chain.threshold if threshold is None else threshold
+    names = [f"p_{n}" for n in chain.links]
     kind = docs.schema[id_col].dataType.simpleString()
     if keep_columns:
         # Python sees the texts only and gives back one flag each; the rows stay in the JVM.
         @F.pandas_udf("boolean")
         def clean(texts: pd.Series) -> pd.Series:
-            return pd.Series([score(t)[-1] < threshold for t in texts], dtype=bool)
+            return pd.Series([score(t)[-1] < least for t in texts], dtype=bool)
 
         return docs.where(clean(F.col(text_col)))
 
@@ -243,7 +318,7 @@ def classify(docs: DataFrame, chain: dict[str, Linear], *, id_col: str = "doc_id
         for f in frames:
             out = pd.DataFrame([score(t) for t in f["text"]], columns=names, dtype=float)
             out.insert(0, "doc_id", f["doc_id"].array)
-            out["is_toxic"] = out[names[-1]] >= threshold
+            out["is_toxic"] = out[names[-1]] >= least
             yield out
 
     plain = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
