@@ -34,14 +34,19 @@ def diff(old: DataFrame, new: DataFrame) -> DataFrame:
 
 
 def diff_keyed(old: DataFrame, new: DataFrame, keys: list[str]) -> DataFrame:
-    """Changes of keyed snapshots, comparing rows by a hash first; an update gives its old row and its new row."""
+    """Changes of keyed snapshots; an update gives its old row and its new row. Null is a key like others.
+
+    Rows that are equal but for their key meet in one join, which compares them whole.
+    """
     rest = [c for c in new.columns if c not in keys]
-    packed = lambda df, name: df.select(*keys, F.struct(*rest).alias(name))
-    both = packed(old, "_old").join(packed(new, "_new"), keys, "full_outer")
+    side = lambda df, name: df.select(F.struct(*keys).alias(f"{name}_key"), F.struct(*rest).alias(name) if rest else F.lit(True).alias(name))
+    a, b = side(old, "_old"), side(new, "_new")
+    # A struct is never null itself, and in comparisons of structs null fields are equal: keys with nulls meet.
+    both = a.join(b, F.col("_old_key") == F.col("_new_key"), "full_outer")
     changed = both.where(~F.col("_old").eqNullSafe(F.col("_new")))
-    sides = F.array(F.struct(F.lit(-1).alias("w"), F.col("_old").alias("r")), F.struct(F.lit(1).alias("w"), F.col("_new").alias("r")))
-    rows = changed.select(*keys, F.explode(sides).alias("s")).where("s.r is not null")
-    return rows.select(*keys, *[F.col(f"s.r.{c}").alias(c) for c in rest], F.col("s.w").alias(WEIGHT))
+    sides = F.array(F.struct(F.lit(-1).alias("w"), F.col("_old_key").alias("k"), F.col("_old").alias("r")), F.struct(F.lit(1).alias("w"), F.col("_new_key").alias("k"), F.col("_new").alias("r")))
+    rows = changed.select(F.explode(sides).alias("s")).where("s.k is not null")
+    return rows.select(*[F.col(f"s.k.{c}").alias(c) for c in keys], *[F.col(f"s.r.{c}").alias(c) for c in rest], F.col("s.w").alias(WEIGHT))
 
 
 def apply_select(delta: DataFrame, condition: Column) -> DataFrame:

@@ -12,7 +12,7 @@ from . import match
 from .delta import WEIGHT, apply_join, consolidate, signed
 from .match import Constants
 
-#: Beyond so many plans in one union the driver's planning outweighs the work; the fused form gives the same rows.
+#: Beyond so many plans in one union the driver's planning outweighs the work; the fused forms give the same rows.
 MOST_PLANS = 500
 
 
@@ -44,21 +44,21 @@ def select_first_r(delta_r: DataFrame, s: DataFrame, c: Constants, keys: list[st
     if variant != "per_group":
         raise ValueError(f"no variant {variant!r}")
     groups = fired(tagged)
-    if not groups or len(groups) > MOST_PLANS:
-        return apply_join(tagged, s, keys)
-    return _per_group(tagged, s, groups, keys)
+    return _per_group(tagged, s, groups, keys) if groups else apply_join(tagged, s, keys)
 
 
 def select_first_s(tagged_r: DataFrame, delta_s: DataFrame, keys: list[str], *, variant: str = "tagged", c: Constants | None = None) -> DataFrame:
     """S event: every intermediate meets the change; the intermediates stay as they are."""
     if variant == "rank":
         return match.expand_ranks(apply_join(tagged_r, delta_s, keys), c)
-    if variant == "per_group" and c is not None and 0 < len(c) <= MOST_PLANS:
+    if variant == "per_group" and c:
         return _per_group(tagged_r, delta_s, [i for i, _ in c.rows], keys)
     return apply_join(tagged_r, delta_s, keys)
 
 
 def _per_group(tagged: DataFrame, s: DataFrame, groups: list[int], keys: list[str]) -> DataFrame:
+    if len(groups) > MOST_PLANS:
+        raise ValueError(f"{len(groups)} separate joins; take the tagged or the rank form beyond {MOST_PLANS}")
     out = None
     for g in groups:
         one = apply_join(tagged.where(F.col("const_id") == g), s, keys)
@@ -89,7 +89,7 @@ def guarded_join_first_s(r: DataFrame, delta_s: DataFrame, c: Constants, keys: l
 
 def widen_backfill(r: DataFrame, s: DataFrame, old: Constants, new: Constants, keys: list[str]) -> DataFrame:
     """What a wider guard adds to the stored intermediate: rows between the guards, joined."""
-    return apply_join(r.where(match.widened(old, new)), s, keys)
+    return apply_join(r.where(match.widened(old, new, r.schema[new.attr].dataType)), s, keys)
 
 
 # Baselines.

@@ -12,11 +12,12 @@ from ..operators.match import Constants
 def selectivities(df: DataFrame, c: Constants) -> DataFrame:
     """(const_id, matched, total) of all constants, from one histogram of ranks or values and a running sum: one pass, no row doubled."""
     if c.op == "=":
-        kind = df.schema[c.attr].dataType.simpleString()
-        hist = df.groupBy(F.col(c.attr).alias("const_val")).agg(F.count("*").alias("n"))
-        met = F.broadcast(c.frame(df.sparkSession, kind)).join(hist, "const_val", "left").select("const_id", F.coalesce("n", F.lit(0)).alias("matched"))
+        # Only values that are constants are counted, so no more rows than constants are left after the aggregation.
+        hist = match.match_constants(df, c).groupBy("const_id").agg(F.count("*").alias("n"))
+        ids = df.sparkSession.createDataFrame([(i,) for i, _ in c.rows], "const_id int")
+        met = ids.join(hist, "const_id", "left").select("const_id", F.coalesce("n", F.lit(0)).alias("matched"))
     else:
-        hist = match.rank_constants(df, c).groupBy("rank").agg(F.count("*").alias("n"))
+        hist = match.rank_constants(df, c).groupBy(F.col(match.RANKED).alias("rank")).agg(F.count("*").alias("n"))
         order = df.sparkSession.createDataFrame([(i, k + 1) for k, (i, _) in enumerate(c.weakest_first())], "const_id int, rank int")
         # At most as many rows as constants reach this window.
         w = Window.orderBy(F.col("rank").desc())

@@ -207,9 +207,86 @@ def test_ranks_do_not_depend_on_the_number_of_constants(spark, kind, op):
     }[kind]
     rows = spark.createDataFrame([(i, v) for i, v in enumerate([*values, None])], ["i", "v"]).withColumn("v", F.col("v").cast(kind))
     c = match.Constants.of("v", op, values)
-    want = sorted((r["i"], r["rank"]) for r in match.rank_constants(rows, c).select("i", "rank").collect())
-    got = sorted((r["i"], r["rank"]) for r in match.rank_constants(rows, c, literal_limit=0).select("i", "rank").collect())
+    want = sorted((r["i"], r["_rank"]) for r in match.rank_constants(rows, c).select("i", "_rank").collect())
+    got = sorted((r["i"], r["_rank"]) for r in match.rank_constants(rows, c, literal_limit=0).select("i", "_rank").collect())
     assert want and got == want
     pairs = [sorted(tuple(r) for r in match.expand_ranks(match.rank_constants(rows, c, literal_limit=k), c).select("i", "const_id").collect()) for k in (1000, 0)]
-    nested = rows.crossJoin(spark.createDataFrame(list(c.rows), ["const_id", "c"]).withColumn("c", F.col("c").cast(kind))).where(match.holds(F.col("v"), op, F.col("c"))).select("i", "const_id").collect()
+    nested = rows.crossJoin(spark.createDataFrame(list(c.rows), ["const_id", "c"]).withColumn("c", F.col("c").cast("double" if kind == "float" else kind))).where(match.holds(F.col("v"), op, F.col("c"))).select("i", "const_id").collect()
     assert pairs[0] == pairs[1] == sorted(tuple(r) for r in nested)
+
+
+@pytest.mark.parametrize("op", [">", ">=", "<", "<=", "="])
+@pytest.mark.parametrize("kind", ["int", "bigint", "smallint"])
+def test_fractional_constants_of_whole_numbers(spark, kind, op):
+    values = list(range(95, 106))
+    rows = spark.createDataFrame([(v,) for v in [*values, None]], "v long").withColumn("v", F.col("v").cast(kind))
+    c = match.Constants.of("v", op, [100.5, 99.0, -1.5, 104.999, 100, 1e9])
+    want = sorted((v, i) for v in values for i, x in c.rows if {">": v > x, ">=": v >= x, "<": v < x, "<=": v <= x, "=": v == x}[op])
+    for method in (match.HASH,) if op == "=" else (match.NESTED, match.RANK):
+        assert sorted((r["v"], r["const_id"]) for r in match.match_constants(rows, c, method).collect()) == want
+    if op != "=":
+        assert sorted((r["v"], r["const_id"]) for r in match.expand_ranks(match.rank_constants(rows, c, literal_limit=0), c, literal_limit=0).collect()) == want
+    for how in ("isin", "semi", "bloom") if op == "=" else ("minmax",):
+        passed = {r["v"] for r in match.guarded(rows, c, how).collect()}
+        assert passed >= {v for v, _ in want} and (how == "bloom" or passed == {v for v, _ in want})
+    assert {r["v"] for r in match.outside_guard(rows, c).collect()} == {*values, None} - {v for v, _ in want}
+
+
+def test_decimals_compare_with_all_their_places(spark):
+    from decimal import Decimal
+
+    rows = spark.createDataFrame([(Decimal("100.50"),), (Decimal("100.51"),), (None,)], "v decimal(10,2)")
+    c = match.Constants.of("v", ">", [Decimal("100.505"), 100.5, 100])
+    for method in (match.NESTED, match.RANK):
+        assert sorted((str(r["v"]), r["const_id"]) for r in match.match_constants(rows, c, method).collect()) == [("100.50", 2), ("100.51", 0), ("100.51", 1), ("100.51", 2)]
+
+
+def test_constants_that_whole_numbers_cannot_meet(spark):
+    rows = spark.createDataFrame([(1,)], "v long")
+    for v in (float("nan"), float("inf"), 1 << 70):
+        with pytest.raises(ValueError):
+            match.match_constants(rows, match.Constants.of("v", ">", [v]))
+
+
+@pytest.mark.parametrize("ids", ["rising", "falling", "odd"])
+def test_many_constants_expand_by_a_table(spark, ids):
+    n = 3000
+    order = {"rising": range(n), "falling": range(n - 1, -1, -1), "odd": range(1, 2 * n, 2)}[ids]
+    c = match.Constants("v", ">", tuple((i, 10 * k) for k, i in enumerate(order)))
+    rows = spark.createDataFrame([(25,), (0,), (None,), (29_995,)], "v long")
+    got = match.match_constants(rows, c)
+    want = sorted((v, i) for v in (25, 0, 29_995) for i, x in c.rows if v > x)
+    assert sorted((r["v"], r["const_id"]) for r in got.collect()) == want
+
+
+def test_columns_named_like_results_are_refused_and_others_kept(spark):
+    rows = spark.createDataFrame([(5, "r", "b")], "v long, rank string, _bin string")
+    c = match.Constants.of("v", ">", [1, 3])
+    assert match.match_constants(rows, c).columns == ["v", "rank", "_bin", "const_id"]
+    assert sorted(tuple(r) for r in match.match_between(rows, "v", [(0, 4, 6)], width=2).collect()) == [(5, "r", "b", 0)]
+    for name in ("const_id", "_rank"):
+        with pytest.raises(ValueError):
+            match.match_constants(rows.withColumnRenamed("rank", name), c)
+
+
+def test_null_keys_are_keys(spark):
+    old, new = frame(spark, [(None, 1, 1), (2, 2, 2)], R), frame(spark, [(None, 1, 1), (2, 3, 2)], R)
+    assert sorted(tuple(r) for r in D.diff_keyed(old, new, KEY).collect()) == [(2, 2, 2, -1), (2, 3, 2, 1)]
+    got = D.diff_keyed(old, frame(spark, [(None, 7, 1)], R), KEY).collect()
+    assert sorted((tuple(r) for r in got), key=str) == sorted([(None, 1, 1, -1), (None, 7, 1, 1), (2, 2, 2, -1)], key=str)
+
+
+def test_split_lays_rows_out_by_destination(spark, tmp_path):
+    tagged = match.match_constants(frame(spark, QUOTES, R), GT)
+    for buckets in (None, 2):
+        path = str(tmp_path / f"s{buckets}")
+        match.split(tagged, path, buckets=buckets)
+        for some in ([0], [1, 2]):
+            got = match.split_rows_of(spark, path, some, tagged.schema) if buckets is None else spark.read.parquet(path).where(F.col("const_id").isin(some)).select(*tagged.columns)
+            assert D.checksum(got).collect() == D.checksum(tagged.where(F.col("const_id").isin(some))).collect()
+
+
+def test_too_many_separate_joins_are_refused(spark):
+    c = Constants.of("price_cents", ">", list(range(-strategies.MOST_PLANS - 1, 0)))
+    with pytest.raises(ValueError, match="separate joins"):
+        strategies.select_first_s(frame(spark, QUOTES, R), frame(spark, PROFILES, S), KEY, variant="per_group", c=c)
