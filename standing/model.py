@@ -55,6 +55,22 @@ class Project:
     columns: tuple[str, ...]
 
 
+@dataclass(frozen=True)
+class Filter:
+    """What a query asks of a group's results besides the shared selection: any condition of Spark SQL, IN, LIKE and null tests among them."""
+
+    condition: str
+
+
+@dataclass(frozen=True)
+class Ranked:
+    """Rows numbered within groups by a column, largest first, ties by another: `place` counts from 1. Of live results only."""
+
+    keys: tuple[str, ...]
+    by: str
+    tie: str
+
+
 @dataclass(frozen=True)
 class StandingQuery:
     """select may be None; joins go from left to right; upper are the operators on top, lowest first."""

@@ -16,8 +16,19 @@ def group_change(results: DataFrame, keys: list[str], sums: list[str]) -> DataFr
 
 def merge_groups(state: DataFrame, change: DataFrame, keys: list[str]) -> DataFrame:
     """State after a change; groups without rows go."""
-    values = [c for c in state.columns if c not in keys]
-    return state.unionByName(change).groupBy(*keys).agg(*[F.sum(c).cast("long").alias(c) for c in values]).where("cnt <> 0")
+    return added_up(state.unionByName(change), keys)
+
+
+def added_up(log: DataFrame, keys: list[str]) -> DataFrame:
+    """A state kept as a log of changes: counts and sums of groups added up, groups without rows gone."""
+    values = [c for c in log.columns if c not in keys]
+    return log.groupBy(*keys).agg(*[F.sum(c).cast("long").alias(c) for c in values]).where("cnt <> 0")
+
+
+def ranked(results: DataFrame, keys: list[str], by: str, tie: str) -> DataFrame:
+    """Live results with `place`, their number within a constant's group of keys by the largest `by`, ties by the smallest `tie`."""
+    w = Window.partitionBy("const_id", *keys).orderBy(F.col(by).desc(), F.col(tie))
+    return live(results).withColumn("place", F.row_number().over(w)).withColumn(WEIGHT, F.lit(1))
 
 
 def extremes(results: DataFrame, keys: list[str], column: str) -> DataFrame:

@@ -2,13 +2,33 @@
 
 from __future__ import annotations
 
+import datetime
 import json
 from dataclasses import dataclass, field
+from decimal import Decimal
 
-from .model import GroupBy, JoinSpec, Project, StandingQuery, TopK
+from .model import Filter, GroupBy, JoinSpec, Project, Ranked, TopK
 from .signature import JoinSignature, SelectSignature
 
 
+#: Values of constants that JSON doesn't know, by the name they are written under.
+_KINDS = {"decimal": (Decimal, str, Decimal), "timestamp": (datetime.datetime, datetime.datetime.isoformat, datetime.datetime.fromisoformat), "date": (datetime.date, datetime.date.isoformat, datetime.date.fromisoformat)}
+
+
+def _written(value: object) -> object:
+    for name, (kind, put, _) in _KINDS.items():
+        if isinstance(value, kind):
+            return {name: put(value)}
+    return value
+
+
+def _read(value: object) -> object:
+    if isinstance(value, dict):
+        (name, said), = value.items()
+        return _KINDS[name][2](said)
+    return value
+
+
 @dataclass
 class Constant:
     const_id: int
@@ -65,19 +85,22 @@ class Registry:
 
     def __init__(self) -> None:
         self.groups: dict[str, Group] = {}
-        self.by_signature: dict[tuple, str] = {}
+        self.by_signature: dict[tuple, list[str]] = {}  # several only where the cost policy keeps a signature under several strategies
         self.subscriptions: dict[str, Subscription] = {}
         self.version = 0
 
-    def group_for(self, select: SelectSignature | None, joins: tuple[JoinSignature, ...], strategy: str) -> tuple[Group, bool]:
+    def group_for(self, select: SelectSignature | None, joins: tuple[JoinSignature, ...], strategy: str, *, apart: bool = False) -> tuple[Group, bool]:
+        """The signature's first group, a new one if there is none; apart: the one under that strategy."""
         key = (select, joins)
-        new = key not in self.by_signature
-        if new:
-            gid = f"g{len(self.by_signature)}"
-            self.groups[gid] = Group(gid, select, joins, strategy)
-            self.by_signature[key] = gid
-            self.version += 1
-        return self.groups[self.by_signature[key]], new
+        known = [self.groups[g] for g in self.by_signature.get(key, [])]
+        fit = [g for g in known if g.strategy == strategy] if apart else known
+        if fit:
+            return fit[0], False
+        made = Group(f"g{len(self.groups)}", select, joins, strategy)
+        self.groups[made.group_id] = made
+        self.by_signature.setdefault(key, []).append(made.group_id)
+        self.version += 1
+        return made, True
 
     def subscribe(self, s: Subscription) -> None:
         self.subscriptions[s.query_id] = s
@@ -94,21 +117,21 @@ class Registry:
         upper = lambda u: [type(u).__name__, vars(u)]
         return json.dumps({
             "version": self.version,
-            "groups": [{"id": g.group_id, "select": vars(g.select) if g.select else None, "joins": [vars(j) for j in g.joins], "strategy": g.strategy, "next": g.next_id, "constants": [vars(c) for c in g.constants.values()]} for g in self.groups.values()],
+            "groups": [{"id": g.group_id, "select": vars(g.select) if g.select else None, "joins": [vars(j) for j in g.joins], "strategy": g.strategy, "next": g.next_id, "constants": [vars(c) | {"value": _written(c.value)} for c in g.constants.values()]} for g in self.groups.values()],
             "subscriptions": [{"query": s.query_id, "group": s.group_id, "const": s.const_id, "upper": [upper(u) for u in s.upper]} for s in self.subscriptions.values()],
         })
 
     @staticmethod
     def load(text: str) -> "Registry":
-        kinds = {k.__name__: k for k in (GroupBy, TopK, Project)}
+        kinds = {k.__name__: k for k in (GroupBy, TopK, Project, Filter, Ranked)}
         listed = lambda d: {k: tuple(v) if isinstance(v, list) else v for k, v in d.items()}
         said, r = json.loads(text), Registry()
         for g in said["groups"]:
             select = SelectSignature(**g["select"]) if g["select"] else None
             joins = tuple(JoinSignature(**listed(j)) for j in g["joins"])
-            own = Group(g["id"], select, joins, g["strategy"], {c["const_id"]: Constant(**c) for c in g["constants"]}, {c["value"]: c["const_id"] for c in g["constants"]}, g["next"])
+            own = Group(g["id"], select, joins, g["strategy"], {c["const_id"]: Constant(**(c | {"value": _read(c["value"])})) for c in g["constants"]}, {_read(c["value"]): c["const_id"] for c in g["constants"]}, g["next"])
             r.groups[own.group_id] = own
-            r.by_signature[select, joins] = own.group_id
+            r.by_signature.setdefault((select, joins), []).append(own.group_id)
         for s in said["subscriptions"]:
             r.subscriptions[s["query"]] = Subscription(s["query"], s["group"], s["const"], tuple(kinds[k](**listed(v)) for k, v in s["upper"]))
         r.version = said["version"]

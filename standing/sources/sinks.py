@@ -15,13 +15,13 @@ def write_results(results: DataFrame, path: str, event_id: str, *, partitioned:
 
 
 def read_results(spark: SparkSession, path: str) -> DataFrame:
-    return spark.read.option("basePath", path).parquet(f"{path}/event=*")
+    return spark.read.option("basePath", path).option("mergeSchema", "true").parquet(f"{path}/event=*")
 
 
 def deliver(results: DataFrame, subscriptions: list[tuple[str, int]]) -> DataFrame:
-    """A row per query and result row: the subscription relation joined in, of the driver's registry and so of bounded size."""
+    """A row per query and result row: the subscription relation joined in. It grows with the queries; Spark broadcasts it only if its size is below the session's limit."""
     subs = results.sparkSession.createDataFrame(subscriptions, "query_id string, const_id int")
-    return results.join(F.broadcast(subs), "const_id")
+    return results.join(subs, "const_id")
 
 
 def drain(df: DataFrame) -> None:

@@ -57,7 +57,7 @@ def feed_engine(engine, source_name: str, stream: DataFrame, checkpoint: str, *,
 
     def each(batch: DataFrame, number: int) -> None:
         delta = batch if WEIGHT in batch.columns else signed(batch)
-        engine.on_change(source_name, delta, f"{source_name}-{number}")
+        engine.on_change(source_name, delta, f"{source_name}-{number}", mark=(source_name, number))
 
     writer = stream.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint)
     q = (writer.trigger(processingTime=interval) if interval else writer.trigger(availableNow=True)).start()
@@ -77,7 +77,12 @@ def join_first_stream(stream: DataFrame, s: DataFrame, c: Constants, keys: list[
 
 
 def joined_logs(left: DataFrame, right: DataFrame, keys: list[str], left_at: str, right_at: str, reach: str) -> DataFrame:
-    """Two streams of signed rows joined on keys and times within reach: symmetric hash join with bounded state; weights multiply."""
+    """Two streams of signed rows joined on keys and times within reach: symmetric hash join with bounded state; weights multiply.
+
+    Spark joins streams on equal keys only; a comparison belongs to constants, which are static.
+    """
+    if not keys:
+        raise ValueError("two streams need a key to join on: meet a comparison with static constants instead")
     a = left.withWatermark(left_at, reach).withColumnRenamed(WEIGHT, "_lw").alias("a")
     b = right.withWatermark(right_at, reach).withColumnRenamed(WEIGHT, "_rw").alias("b")
     on = F.expr(" and ".join([*(f"a.{k} = b.{k}" for k in keys), f"b.{right_at} between a.{left_at} - interval {reach} and a.{left_at} + interval {reach}"]))
@@ -92,6 +97,11 @@ def windowed(results: DataFrame, at: str, keys: list[str], value: str, *, length
     return results.withWatermark(at, late).groupBy(w, *keys).agg(F.count("*").alias("cnt"), F.sum(value).alias("total")).select(F.col("window.start").alias("start"), *keys, "cnt", "total")
 
 
+def late_rows(q) -> int:
+    """Rows that a finished or running query has dropped behind its watermark, by its progress reports."""
+    return sum(o["numRowsDroppedByWatermark"] for p in q.recentProgress for o in p["stateOperators"])
+
+
 def sessions(rows: DataFrame, at: str, keys: list[str], gap: str, *, late: str = "1 hour") -> DataFrame:
     return rows.withWatermark(at, late).groupBy(F.session_window(at, gap).alias("w"), *keys).agg(F.count("*").alias("cnt")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), *keys, "cnt")
 

@@ -1,8 +1,11 @@
 """Signatures, incremental grouping, removal and the registry."""
 
+import datetime
+from decimal import Decimal
+
 import pytest
 
-from standing.model import GroupBy, JoinSpec, SelectPredicate, StandingQuery
+from standing.model import Filter, GroupBy, JoinSpec, Ranked, SelectPredicate, StandingQuery
 from standing.plans import advisor, regroup
 from standing.plans.cost import CostParams
 from standing.plans.optimizer import IncrementalGrouper, regroup_all, regroup_on_every_arrival
@@ -102,7 +105,20 @@ def test_sql_form(spark):
     q = parse("SELECT segment, sum(price) FROM quotes JOIN profiles USING (symbol) WHERE price > 90 GROUP BY segment", "q", spark)
     assert q == StandingQuery("q", SelectPredicate("quotes", "price", ">", 90), JOIN, (GroupBy(("segment",), ("price",)),))
     assert parse("select * from quotes join profiles using (symbol) where industry = 'tech'", "q").select.const == "tech"
+    q = parse("select * from quotes join profiles using (symbol) where price between 1 and 2 and industry = 'a and ''b''' and (x > 1 or y = 2)", "q", spark)
+    assert q.select == SelectPredicate("quotes", "industry", "=", "a and 'b'") and q.upper == (Filter("(price between 1 and 2) and ((x > 1 or y = 2))"),)
+    assert parse("select * from quotes where price > 1 or price < 0", "q") == StandingQuery("q", None, (), (Filter("(price > 1 or price < 0)"),))
     with pytest.raises(ValueError):
-        parse("select * from quotes where price between 1 and 2", "q")
+        parse("select * from quotes, profiles", "q")
     with pytest.raises(ValueError, match="left"):
         parse("select * from quotes left join profiles using (symbol)", "q")
+
+
+def test_constants_of_all_kinds_outlive_a_restart():
+    g = IncrementalGrouper()
+    values = [1, 2.5, "x", datetime.date(2024, 1, 5), datetime.datetime(2024, 1, 5, 1, 2, 3), Decimal("1.10")]
+    for k, v in enumerate(values):
+        g.add(StandingQuery(f"q{k}", SelectPredicate("quotes", f"a{k}", ">", v), JOIN, (Filter("n > 1"), Ranked(("n",), "p", "id"))))
+    again = Registry.load(g.registry.dump())
+    assert again.dump() == g.registry.dump()
+    assert [x.rows()[0][1] for x in again.groups.values()] == values
