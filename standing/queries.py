@@ -129,6 +129,46 @@ def match_rank_arrow(spark: SparkSession, sf_dir: str) -> DataFrame:
     return stats.selectivities(Pair(spark, sf_dir).r_old, MANY).where("matched > 0").select("const_id", F.col("matched").alias("n"))
 
 
+# Constants of many kinds and numbers: beyond a thousand, against large numbers, strings and fractions.
+
+BIG = 1 << 60
+MANY_BIG = Constants.of("big", ">", [BIG + LOW + k * 25_000 + 1 for k in range(2000)])
+
+
+@query(f"{pair_sql()}, b as (select order_id, price_cents + {BIG} as big from r_old), c as (select * from {values_sql(MANY_BIG)}) select const_id, count(*) as n, cast(sum(order_id) as bigint) as orders from b join c on big > const_val group by const_id")
+def match_rank_bigint_2000(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Numbers beyond 2^53, which doubles would round together."""
+    b = Pair(spark, sf_dir).r_old.select("order_id", (F.col("price_cents") + F.lit(BIG)).alias("big"))
+    return match.match_constants(b, MANY_BIG).groupBy("const_id").agg(F.count("*").alias("n"), F.sum("order_id").alias("orders"))
+
+
+FRACTIONS = {op: Constants.of("price_cents", op, [LOW + 2_495_000 * k + f for k, f in enumerate([0.5, 0, 0.25, -0.5, 0.999, 1e-6] * 3)]) for op in (">", ">=", "<", "<=")}
+
+
+def _fractions_sql() -> str:
+    one = lambda op, c: f"select '{op}' as op, c.const_id, r.order_id from r_old r join (values {', '.join(f'({i}, {v!r}::double)' for i, v in c.rows)}) as c(const_id, const_val) on cast(r.price_cents as double) {op} c.const_val"
+    return f"{pair_sql()} select op, const_id, count(*) as n, cast(sum(order_id) as bigint) as orders from ({' union all '.join(one(op, c) for op, c in FRACTIONS.items())}) group by op, const_id"
+
+
+@query(_fractions_sql())
+def match_fractional(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Constants with fractions against whole cents, by ranks and by nested loops in turn."""
+    r, rows = Pair(spark, sf_dir).r_old, None
+    for k, (op, c) in enumerate(FRACTIONS.items()):
+        one = match.match_constants(r, c, (match.RANK, match.NESTED)[k % 2]).groupBy("const_id").agg(F.count("*").alias("n"), F.sum("order_id").alias("orders")).withColumn("op", F.lit(op))
+        rows = one if rows is None else rows.unionByName(one)
+    return rows
+
+
+MANY_NAMES = Constants.of("name", "<=", [f"Customer#{k * 37 % 1500:09d}" for k in range(1500)])
+
+
+@query(f"select const_id, count(*) as n, min(name) as first, max(name) as last from (select c_name as name from customer) join {values_sql(MANY_NAMES)} on name <= c.const_val group by const_id")
+def match_strings_1500(spark: SparkSession, sf_dir: str) -> DataFrame:
+    names = table(spark, sf_dir, "customer").select(F.col("c_name").alias("name"))
+    return match.match_constants(names, MANY_NAMES).groupBy("const_id").agg(F.count("*").alias("n"), F.min("name").alias("first"), F.max("name").alias("last"))
+
+
 BANDS = [(i, LOW + i * 4_000_000, LOW + i * 4_000_000 + 6_000_000) for i in range(12)]
 _BANDS_SQL = ", ".join(str(b) for b in BANDS)
 
@@ -681,10 +721,10 @@ def counters_joins(spark: SparkSession, sf_dir: str) -> DataFrame:
 # Surface: documents, JSON, joins, sets, functions.
 
 
-@query(f"{pair_sql()} select * from r where order_id < 1000")
+@query(f"{pair_sql()} select * from r")
 def xml_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Quotes written as XML documents of repeated elements and read back with the declared schema."""
-    path, q = scratch(spark, "xml"), quotes(spark, sf_dir).where("order_id < 1000")
+    path, q = scratch(spark, "xml"), quotes(spark, sf_dir)
     tables.write_xml(q, path, "Quotes", "Quote")
     return tables.xml(spark, path, "Quote", q.schema).select(*R_COLS)
 
@@ -702,6 +742,14 @@ for _k in ("json", "csv", "orc"):
     _files(_k)
 
 
+@query("select r_regionkey, r_name from region")
+def text_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows as lines of text, a JSON object each, and back."""
+    path, n = scratch(spark, "text"), table(spark, sf_dir, "region").select("r_regionkey", "r_name")
+    n.select(F.to_json(F.struct(*n.columns)).alias("value")).write.text(path)
+    return tables.files(spark, path, "text", "value string").select(F.from_json("value", n.schema.simpleString()).alias("r")).select("r.*")
+
+
 @query(f"select const_id, event_id, cust_id, k from ({_TICK_SQL}) t join {values_sql(KS)} on t.k = c.const_val")
 def json_equality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return match.match_constants(tables.ticks(spark, sf_dir), KS).select("const_id", "event_id", "cust_id", "k")
@@ -937,10 +985,10 @@ def upper_ntile(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quotes(spark, sf_dir).select("order_id", F.ntile(4).over(w).cast("int").alias("quarter"), F.round(F.percent_rank().over(w), 9).alias("place"))
 
 
-@query(f"{pair_sql()} select * from r where order_id < 500")
+@query(f"{pair_sql()} select * from r")
 def xml_column_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rows as XML strings in a column and back: the construct list of a query and the scan of its documents."""
-    q = quotes(spark, sf_dir).where("order_id < 500")
+    q = quotes(spark, sf_dir)
     made = q.select(F.to_xml(F.struct(*R_COLS)).alias("doc"))
     return made.select(F.from_xml("doc", "order_id long, price_cents long, segment int").alias("r")).select("r.*")
 
@@ -989,6 +1037,67 @@ def sql_views(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.sql("select c.const_id, m.segment, count(*) as n, sum(m.qty) as qty from mid_g0 m join example_constants c on m.price_cents > c.const_val group by all")
 
 
+def _engine(spark: SparkSession, sf_dir: str, **how):
+    from .engine import Engine
+
+    p = Pair(spark, sf_dir)
+    e = Engine(spark, scratch(spark, "engine"), **how)
+    e.register_source("quotes", p.r_old)
+    e.register_source("profiles", p.s_old)
+    return p, e
+
+
+@query(f"{pair_sql()} select segment, count(*) as n, cast(sum(qty) as bigint) as qty from r_new join s_old using (order_id) where price_cents > 9000000 group by segment")
+def engine_retry_event(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """An event that fails after its first group, tried again by a new engine on the same folder, and told again: it counts once."""
+    from .engine import Engine
+
+    p, e = _engine(spark, sf_dir, strategy="join_first")
+    for name, op, v in (("above", ">", 9_000_000), ("below", "<", 5_000_000)):
+        e.install(StandingQuery(name, SelectPredicate("quotes", "price_cents", op, v), (JoinSpec("quotes", "profiles", ("order_id",)),)))
+    whole = e._event
+    e._event = lambda g, *more: whole(g, *more) if g.group_id == "g0" else 1 / 0
+    try:
+        e.on_change("quotes", p.dr, "r")
+    except ZeroDivisionError:
+        e = Engine(spark, e.root)
+    e.on_change("quotes", p.dr, "r")
+    e.on_change("quotes", p.dr, "r")
+    return e.snapshot("above").groupBy("segment").agg(F.count("*").alias("n"), F.sum("qty").alias("qty"))
+
+
+_RESIDUAL = "price_cents > 9000000 and n_lines in (2, 3, 5) and cast(order_id as varchar) like '%7' and segment is not null"
+
+
+@query(f"{pair_sql()} select order_id, qty, cast(sum(w) as integer) as _w from (select r.*, s.*, 1 as w from r_new r join s_old s using (order_id) where {_RESIDUAL} union all select r.*, s.*, -1 from r_old r join s_old s using (order_id) where {_RESIDUAL}) group by order_id, qty having sum(w) <> 0")
+def engine_residual(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A shared selection with conditions of the query's own above it: IN, LIKE and a null test."""
+    from .sql import parse
+
+    p, e = _engine(spark, sf_dir)
+    e.install(parse(f"select order_id, qty from quotes join profiles using (order_id) where {_RESIDUAL.replace('varchar', 'string')}", "q", spark))
+    e.on_change("quotes", p.dr, "r")
+    return e.results("q", "r")
+
+
+@query(f"{pair_sql()} select segment, count(*) as cnt, cast(sum(qty) as bigint) as sum_qty from r_new join s_new using (order_id) where price_cents > 9000000 group by segment")
+def engine_aggregate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A GROUP BY above a group, kept as state through an event of each source."""
+    p, e = _engine(spark, sf_dir)
+    e.install(StandingQuery("q", SelectPredicate("quotes", "price_cents", ">", 9_000_000), (JoinSpec("quotes", "profiles", ("order_id",)),), (GroupBy(("segment",), ("qty",)),)))
+    e.on_change("quotes", p.dr, "r")
+    e.on_change("profiles", p.ds, "s")
+    return e.aggregate("q")
+
+
+@query(f"{pair_sql()} select const_id, order_id, price_cents, segment from r_old r join {values_sql(RANGE)} on r.price_cents > c.const_val")
+def split_by_constant(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Matched rows laid out in a folder per constant and read back."""
+    path, tagged = scratch(spark, "split"), match.match_constants(Pair(spark, sf_dir).r_old, RANGE).select("const_id", *R_COLS)
+    match.split(tagged, path)
+    return match.split_rows_of(spark, path, [i for i, _ in RANGE.rows], tagged.schema).select("const_id", *R_COLS)
+
+
 # Sweeps of the study: counted units priced at the model's unit costs.
 
 from . import experiments  # noqa: E402
