@@ -41,7 +41,8 @@ def point(r: DataFrame, s: DataFrame, c: Constants, *, share: float = SHARE, s_p
 
 
 def _sweep(points: list[tuple[float, DataFrame]]) -> DataFrame:
-    return reduce(DataFrame.unionByName, [df.withColumn("x", F.lit(float(x))) for x, df in points]).select("x", "strategy", "r_seconds", "s_seconds", "seconds")
+    rows = reduce(DataFrame.unionByName, [df.withColumn("x", F.lit(float(x))) for x, df in points])
+    return rows.select("x", "strategy", *[F.round(c, 4).alias(c) for c in ("r_seconds", "s_seconds", "seconds")])
 
 
 def ranged(r: DataFrame, m: int, mean: float) -> Constants:
@@ -157,6 +158,77 @@ def event_times(spark: SparkSession, sf_dir: str, c: Constants | None = None, *,
     return {k: round(timed(f), 3) for k, f in runs.items()}
 
 
+def settings(r: DataFrame) -> dict[str, list[tuple[float, Constants, float, object]]]:
+    """The study's measured sweeps around its defaults (100 constants, mean selectivity 0.2): x, constants, share of changed rows and what confines R's changes."""
+    c, e = ranged(r, 100, 0.2), W.equality_constants("segment", 50)
+    values = [v for _, v in c.weakest_first()]
+    below = lambda k: None if k == 1 else F.col("price_cents") <= values[min(len(values) - 1, round(k * len(values)))]
+    among = lambda k: None if k == 1 else F.col("segment").isin([v for _, v in e.rows[: round(k * 50)]]) | (F.col("segment") % 10 != 0)
+    return {
+        "guard": [(u, W.constants_at(r, "price_cents", ">", W.union_targets(100, 0.2, u)), SHARE, None) for u in (0.21, 0.4, 0.6, 0.8, 1.0)], "constants": [(m, ranged(r, m, 20 / m), SHARE, None) for m in (25, 50, 100, 200, 300)],
+        "overlap": [(g, ranged(r, 100, g / 100), SHARE, None) for g in (5, 20, 40, 70, 90)], "batch": [(x, c, x, None) for x in (0.02, 0.2, 0.4, 0.8)], "fired": [(k, c, SHARE, below(k)) for k in (0.0, 0.1, 0.5, 1.0)],
+        "equality_constants": [(m, W.equality_constants("segment", m), SHARE, None) for m in (1, 5, 10, 25, 50)], "equality_fired": [(k, e, SHARE, among(k)) for k in (0.0, 0.1, 0.5, 1.0)],
+    }
+
+
+def measured(spark: SparkSession, sf_dir: str, *, sweeps: tuple[str, ...] | None = None, repeats: int = 2, per_group: int = 0) -> list[dict]:
+    """Seconds of Spark at each point of the sweeps: a record per point with times by strategy and event, and the counted units of the point.
+
+    Times are of the Spark-first forms: one tagged join, one join of ranked rows, join-first, guarded, and of up to
+    per_group constants one join per constant as well. What the events read is stored first, as in the study.
+    """
+    r, s = sources(spark, sf_dir)
+    found: list[dict] = []
+    for name, points in settings(r).items():
+        if sweeps is not None and name not in sweeps:
+            continue
+        for x, c, share, where in points:
+            n = W.share_to_x(share)
+            r_old, s_old = stored(W.old_snapshot(r, "order_id", n), "r-old"), stored(W.old_snapshot(s, "order_id", n, W.S_OFFSET), "s-old")
+            dr, ds = stored(W.make_delta(r, "order_id", n, where=where), "dr"), stored(W.make_delta(s, "order_id", n, W.S_OFFSET), "ds")
+            tagged = stored(match.match_constants(r_old, c), "tagged")
+            runs = {
+                ("select_first", "R"): lambda: strategies.select_first_r(dr, s_old, c, KEY), ("select_first", "S"): lambda: strategies.select_first_s(tagged, ds, KEY),  # noqa: B023
+                ("join_first", "R"): lambda: strategies.join_first(dr, s_old, c, KEY, method=match.NESTED if c.op != "=" else match.HASH), ("join_first", "S"): lambda: strategies.join_first(r_old, ds, c, KEY, method=match.NESTED if c.op != "=" else match.HASH),  # noqa: B023
+                ("guarded_join_first", "R"): lambda: strategies.guarded_join_first_r(dr, s_old, c, KEY, method=match.NESTED if c.op != "=" else match.HASH), ("guarded_join_first", "S"): lambda: strategies.guarded_join_first_s(r_old, ds, c, KEY, method=match.NESTED if c.op != "=" else match.HASH),  # noqa: B023
+            }
+            if c.op != "=":
+                ranked = stored(match.rank_constants(r_old, c), "ranked")
+                runs |= {
+                    ("select_first_rank", "R"): lambda: strategies.select_first_r(dr, s_old, c, KEY, variant="rank"), ("select_first_rank", "S"): lambda: strategies.select_first_s(ranked, ds, KEY, variant="rank", c=c),  # noqa: B023
+                    ("join_first_rank", "R"): lambda: strategies.join_first(dr, s_old, c, KEY), ("join_first_rank", "S"): lambda: strategies.join_first(r_old, ds, c, KEY),  # noqa: B023
+                    ("guarded_join_first_rank", "R"): lambda: strategies.guarded_join_first_r(dr, s_old, c, KEY), ("guarded_join_first_rank", "S"): lambda: strategies.guarded_join_first_s(r_old, ds, c, KEY),  # noqa: B023
+                }
+            if len(c) <= per_group:
+                runs["select_first_per_group", "R"] = lambda: strategies.select_first_r(dr, s_old, c, KEY, variant="per_group")  # noqa: B023
+            if not found:
+                drain(runs["join_first", "R"]())  # warm
+            times = {f"{a}/{b}": round(timed(f, repeats), 4) for (a, b), f in runs.items()}
+            units = counters.sweep_units(r_old, dr, s_old, ds, c, KEY, queries=1000).groupBy("strategy", "event").agg(F.sum("predicate_evals").alias("evals"), F.sum("hash_steps").alias("hashes"), F.sum(F.col("pages_read") + F.col("pages_written")).alias("pages"))
+            found.append({"sweep": name, "x": float(x), "seconds": times, "units": {f"{u['strategy']}/{u['event']}": (u["evals"], u["hashes"], u["pages"]) for u in units.collect()}})
+    return found
+
+
+def report(records: list[dict]) -> dict:
+    """What measured sweeps say: fitted unit costs, how the model priced with them orders the strategies, and ratios between strategies.
+
+    The units of join_first and guarded_join_first are of their nested plans, those of select_first of one join per
+    constant; the tagged form hashes the other side once and is left out of the fit.
+    """
+    rows = [(t, *rec["units"][k]) for rec in records for k, t in rec["seconds"].items() if k.split("/")[0] in ("join_first", "guarded_join_first")]
+    fixed, per_eval, per_hash, per_page = calibrated(*[[row[j] for row in rows] for j in range(4)])
+    price = lambda u: fixed + per_eval * u[0] + per_hash * u[1] + per_page * u[2]
+    errors = [abs(price(row[1:]) - row[0]) / row[0] for row in rows]
+    fits = [agreement({k: price(rec["units"][k]) for k in rec["seconds"] if k in rec["units"]}, {k: v for k, v in rec["seconds"].items() if k in rec["units"]})["pairs"] for rec in records]
+    ratio = lambda a, b: [rec["seconds"][f"{a}/{e}"] / rec["seconds"][f"{b}/{e}"] for rec in records for e in ("R", "S") if f"{a}/{e}" in rec["seconds"] and f"{b}/{e}" in rec["seconds"]]
+    shown = lambda v: {"mean": round(sum(v) / len(v), 2), "most": round(max(v), 2)} if v else None
+    pairs = {"select_first by join_first": ("select_first", "join_first"), "per group by join_first": ("select_first_per_group", "join_first"), "join_first by guarded": ("join_first", "guarded_join_first"), "nested by rank": ("join_first", "join_first_rank")}
+    return {
+        "unit costs": {"fixed_s": fixed, "predicate_s": per_eval, "hash_s": per_hash, "page_s": per_page}, "mean relative error": round(sum(errors) / len(errors), 3), "pairs ordered alike": round(sum(fits) / len(fits), 3),
+        "ratios": {k: shown(ratio(a, b)) for k, (a, b) in pairs.items()}, "spread": {k: round(spread([rec["seconds"][k] for rec in records if k in rec["seconds"]]), 1) for k in sorted({k for rec in records for k in rec["seconds"]})},
+    }
+
+
 def calibrated(times: list[float], evals: list[float], hashes: list[float], pages: list[float]) -> tuple[float, float, float, float]:
     """Unit costs (fixed, per evaluation, per hash step, per page) that fit measured times, by least squares without negative parts."""
     import numpy as np

@@ -91,6 +91,19 @@ def _cast(spark: SparkSession, values: list, kind: str) -> list:
     return list(spark.range(1).select(F.array(*[F.lit(v).cast(kind) for v in values])).first()[0])
 
 
+def _quoted(name: str) -> str:
+    return "`" + name.replace("`", "``") + "`"
+
+
+def literal_sql(value: object, kind: str) -> str | None:
+    """A constant of a type as SQL text, None if the type has no text of its own. One text makes a plan much faster than as many Column objects."""
+    if kind == "bigint" or kind == "double" or kind.startswith("decimal"):
+        return f"cast('{value!s}' as {kind})"
+    if kind == "string":
+        return "'" + str(value).replace("\\", "\\\\").replace("'", "\\'") + "'"
+    return f"date'{value}'" if kind == "date" else None
+
+
 def checked_names(df: DataFrame) -> None:
     taken = {TAG, RANKED} & set(df.columns)
     if taken:
@@ -131,6 +144,7 @@ def rank_constants(df: DataFrame, c: Constants, *, literal_limit: int = LITERALS
     ordered = [v for _, v in exact.weakest_first()]
     attr, kind = F.col(c.attr), T.DoubleType() if name == "double" else df.schema[c.attr].dataType
     if len(ordered) <= literal_limit or search_key(attr, kind) is None:
+        texts = [literal_sql(v, name) for v in ordered]
         value = lambda k: F.lit(ordered[k]).cast(name)
 
         def search(low: int, high: int) -> Column:
@@ -140,7 +154,14 @@ def rank_constants(df: DataFrame, c: Constants, *, literal_limit: int = LITERALS
             mid = (low + high + 1) // 2
             return F.when(holds(attr, c.op, value(mid - 1)), search(mid, high)).otherwise(search(low, mid - 1))
 
-        return df.where(attr.isNotNull() & holds(attr, c.op, value(0))).withColumn(RANKED, search(1, len(ordered)))
+        def search_sql(low: int, high: int) -> str:
+            if low == high:
+                return str(low)
+            mid = (low + high + 1) // 2
+            return f"case when {_quoted(c.attr)} {c.op} {texts[mid - 1]} then {search_sql(mid, high)} else {search_sql(low, mid - 1)} end"
+
+        met = df.where(attr.isNotNull() & holds(attr, c.op, value(0)))
+        return met.withColumn(RANKED, F.expr(search_sql(1, len(ordered))) if None not in texts else search(1, len(ordered)))
     from ..functions.udfs import rank_function
 
     keys = _keys(df.sparkSession, ordered, name, kind)
@@ -173,7 +194,7 @@ def expand_ranks(ranked: DataFrame, c: Constants, *, literal_limit: int = LITERA
     """A row for each constant of a row's prefix. Beyond literal_limit constants, places in the prefix are joined with a table of ids."""
     ids = [i for i, _ in c.weakest_first()]
     if len(ids) <= literal_limit:
-        return ranked.withColumn(TAG, F.explode(F.slice(F.array(*[F.lit(i).cast("int") for i in ids]), F.lit(1), F.col(RANKED)))).drop(RANKED)
+        return ranked.withColumn(TAG, F.explode(F.slice(F.expr(f"array({', '.join(f'int({i})' for i in ids)})"), F.lit(1), F.col(RANKED)))).drop(RANKED)
     places = ranked.withColumn(RANKED, F.explode(F.sequence(F.lit(1), F.col(RANKED))))
     if ids == sorted(ids) and ids[-1] - ids[0] == len(ids) - 1:
         return places.withColumn(TAG, (F.col(RANKED) + F.lit(ids[0] - 1)).cast("int")).drop(RANKED)
@@ -202,7 +223,8 @@ def guard(c: Constants, kind: T.DataType | None = None) -> Column:
     if not len(c):
         return F.lit(False)
     if c.op == "=":
-        return attr.isin([value(v) for _, v in c.rows])
+        texts = [literal_sql(v, name or "") for _, v in c.rows]
+        return F.expr(f"{_quoted(c.attr)} in ({', '.join(texts)})") if None not in texts else attr.isin([value(v) for _, v in c.rows])
     return holds(attr, c.op, value(c.weakest_first()[0][1]))
 
 

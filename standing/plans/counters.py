@@ -16,10 +16,16 @@ SCHEMA = "strategy string, event string, step string, rows long, predicate_evals
 
 
 def joins_of(strategy: str, m: int, queries: int) -> int:
-    """Joins that an event runs: with the constants, and with the other source."""
+    """Joins that an event runs by the models: with the constants, and with the other source."""
     return {"select_first": m + 1, "join_first": 2, "guarded_join_first": 2, "independent": queries}[strategy]
 
 
+def joins_in(df: DataFrame, key: str) -> int:
+    """Equi joins on a key in a DataFrame's plan."""
+    plan = df._jdf.queryExecution().optimizedPlan().toString()
+    return sum("Join Inner" in line and f"{key}#" in line for line in plan.splitlines())
+
+
 def units(delta_r: DataFrame, s: DataFrame, c: Constants, keys: list[str], *, queries: int, page: CostParams = CostParams()) -> DataFrame:
     """Counters of an R event for all strategies, of the faithful plan forms, in one plan."""
     tuples_a_page = page.page_bytes / page.tuple_bytes

@@ -374,6 +374,19 @@ def gjf_widen_backfill(spark: SparkSession, sf_dir: str) -> DataFrame:
     return strategies.widen_backfill(p.r_old, p.s_old, EXAMPLE, WIDER, KEY).drop(WEIGHT)
 
 
+# The study's defaults: a hundred constants, mean selectivity 0.2, union 0.8.
+
+STUDY = Constants.of("price_cents", ">", [HIGH - int((HIGH - LOW) * t) for t in W.union_targets(100, 0.2, 0.8)])
+_select_first("study_sf_r_event", STUDY, "R", "tagged")
+_select_first("study_sf_r_event_rank", STUDY, "R", "rank")
+_select_first("study_sf_s_event", STUDY, "S", "tagged")
+_join_first("study_jf_r_event", STUDY, "R", None)
+_join_first("study_jf_r_event_nested", STUDY, "R", None, match.NESTED)
+_join_first("study_jf_s_event", STUDY, "S", None)
+_join_first("study_gjf_r_event", STUDY, "R", "minmax")
+_join_first("study_gjf_s_event", STUDY, "S", "minmax")
+
+
 # Baselines.
 
 _QUERIES_40 = W.query_constants(RANGE, 40)
@@ -713,9 +726,15 @@ def counters_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
     return counters.by_cube(_counted(spark, sf_dir))
 
 
-@query("select * from (values ('select_first', 21), ('join_first', 2), ('guarded_join_first', 2), ('independent', 100)) as t(strategy, n_joins)")
+@query(f"{_N} select 'select_first' as strategy, cast(fired + 1 as integer) as n_joins from n union all select 'join_first', 2 union all select 'guarded_join_first', 2 union all select 'independent', 40")
 def counters_joins(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.createDataFrame([(s, counters.joins_of(s, 20, 100)) for s in cost.STRATEGIES], "strategy string, n_joins int")
+    """Joins with the other source, read off the plans of an R event, and the one with the constants that grouped forms have."""
+    p = Pair(spark, sf_dir)
+    plans = {
+        "select_first": strategies.select_first_r(p.dr, p.s_old, RANGE, KEY, variant="per_group"), "join_first": strategies.join_first(p.dr, p.s_old, RANGE, KEY), "guarded_join_first": strategies.guarded_join_first_r(p.dr, p.s_old, RANGE, KEY),
+        "independent": strategies.independent(p.dr, p.s_old, _QUERIES_40, RANGE.attr, RANGE.op, KEY),
+    }
+    return spark.createDataFrame([(name, counters.joins_in(df, KEY[0]) + (name != "independent")) for name, df in plans.items()], "strategy string, n_joins int")
 
 
 # Surface: documents, JSON, joins, sets, functions.
@@ -1103,3 +1122,67 @@ def split_by_constant(spark: SparkSession, sf_dir: str) -> DataFrame:
 from . import experiments  # noqa: E402
 
 QUERIES.update(experiments.SWEEPS)
+
+
+def _quantiles_sql(targets: list[float]) -> str:
+    points = ", ".join(repr(1 - t) for t in targets)
+    return f"(select list_distinct(list_transform(quantile_cont(price_cents, [{points}]), lambda v: cast(floor(round(v, 3)) as bigint))) from r)"
+
+
+def _point_sql(x: float, constants: str, attr: str = "price_cents", op: str = ">", share: float = experiments.SHARE, s_per_r: float = 1.0, queries: int = 1000, where: str = "true") -> str:
+    """Counts of one setting, its steps' units, and their price: the definition of the sweeps in SQL."""
+    n, p = W.share_to_x(share), cost.CostParams()
+    rb, sb = W.bucket_sql("order_id"), W.bucket_sql("order_id", W.S_OFFSET)
+    met = f"c on t.{attr} {op} c.v"
+    let = f"{attr} {op} (select min(v) from c)" if op == ">" else f"{attr} in (select v from c)"
+    t, entry = p.page_bytes / p.tuple_bytes, p.constant_bytes / p.page_bytes
+    yao = lambda m, k: f"(case when {m} <= 0 or {k} <= 0 then 0.0 when {m} <= 1 then {m} else {m} * (1 - pow(1 - 1 / ({m}), {k})) end)"
+    pages = lambda e: f"(({e}) / {t!r}::double)"
+    matched = lambda rows: (f"({rows}) * m", "0") if op == ">" else ("0", f"({rows}) + m")
+    each = f"({pages('all_tagged')} / m)"
+    touched = f"(m * {yao(each, '(0.5 * tr / m)')})"
+    rows = [
+        ("select_first", "R", *matched("dr"), f"{pages('dr')} + m * {entry!r}", pages("tr")), ("select_first", "R", "0", "tr + tr_fired * ns", f"{pages('tr')} + case when tr_fired > 0 then {pages('ns')} else 0.0 end", pages("out_r")),
+        ("select_first", "R", "0", "0", touched, f"0.5 * {pages('tr')} + {touched}"), ("select_first", "S", "0", "all_tagged + m * ds", f"{pages('all_tagged')} + {pages('ds')}", pages("out_s")),
+    ]
+    for name, change, mets, store in (("join_first", ("dr", "nr"), ("met_r", "met_s"), "stored"), ("guarded_join_first", ("let_dr", "let_r"), ("let_met_r", "let_met_s"), "let_stored")):
+        for event, mt, hashed, raw, out_ in (("R", mets[0], f"{change[0]} + ns", "dr + ns", "out_r"), ("S", mets[1], f"{change[1]} + ds", "nr + ds", "out_s")):
+            fold = yao(pages(store), f"(0.5 * {mt})")
+            rows += [(name, event, "0", hashed, pages(raw), pages(mt)), (name, event, *matched(mt), f"{pages(mt)} + m * {entry!r}", pages(out_)), (name, event, "0", "0", fold, f"0.5 * {pages(mt)} + {fold}")]
+    share_of = f"({queries}::double / m)"
+    rows += [
+        ("independent", "R", f"dr * {queries}", f"tr * {share_of} + ns * {queries}", pages("dr + ns"), pages(f"out_r * {share_of}")), ("independent", "S", f"nr * {queries}", f"all_tagged * {share_of} + ds * {queries}", pages("nr + ds"), pages(f"out_s * {share_of}")),
+    ]
+    price = lambda e, h, i, o: f"(trunc({e}) * {p.predicate_s!r} + trunc({h}) * {p.probe_s!r} + (round({i}, 6) + round({o}, 6)) * {p.io_s!r})"
+    units = " union all ".join(f"select '{name}' as strategy, '{event}' as event, {price(e, h, i, o)} as s from n" for name, event, e, h, i, o in rows)
+    both = "join so using (order_id)"
+    counts = {
+        "nr": "ro", "dr": "d", "ns": "so", "ds": "e", "tr": f"d t join {met}", "all_tagged": f"ro t join {met}", "let_dr": f"d where {let}", "let_r": f"ro where {let}", "met_r": f"d {both}", "met_s": "ro join e using (order_id)", "let_met_r": f"d {both} where {let}",
+        "let_met_s": f"ro join e using (order_id) where {let}", "out_r": f"(select d.* from d {both}) t join {met}", "out_s": f"(select ro.* from ro join e using (order_id)) t join {met}", "stored": f"ro {both}", "let_stored": f"ro {both} where {let}", "m": "c",
+    }
+    n_sql = ", ".join(f"(select count(*) from {f}) as {k}" for k, f in counts.items())
+    return f"""(with l as (select {constants} as l), c as (select unnest(l) as v from l), ro as (select * from r where {rb} >= {n}), so as (select * from s where {sb} >= {n}), d as (select * from r where {rb} < {2 * n} and ({where})), e as (select * from s where {sb} < {2 * n}),
+n as (select {n_sql}, (select count(distinct c.v) from d t join {met}) as tr_fired), u as ({units}), w as (select strategy, sum(case when event = 'R' then s else 0 end) as a, sum(case when event = 'S' then s else 0 end) as b from u group by strategy)
+select {float(x)!r}::double as x, strategy, round(a, 4) as r_seconds, round(b, 4) as s_seconds, round((a + {s_per_r!r} * b) / (1 + {s_per_r!r}), 4) as seconds from w)"""
+
+
+def _sweep_sql(points: list[str]) -> str:
+    return f"{pair_sql()} " + " union all ".join(f"select * from {p}" for p in points)
+
+
+_MEAN = W.selectivity_targets(100, 0.2)
+_DEFAULT = _quantiles_sql(_MEAN)
+_SEGMENTS = lambda m: "[" + ", ".join(str(v) for _, v in W.equality_constants("segment", m).rows) + "]"
+_BELOW = lambda k: "true" if k == 1 else f"price_cents <= (select list_sort(l)[1 + least(len(l) - 1, cast(round({k} * len(l)) as bigint))] from l)"
+_AMONG = lambda k: "true" if k == 1 else f"list_contains({_SEGMENTS(50)}[1:{round(k * 50)}], segment) or segment % 10 <> 0"
+ORACLE_SQL |= {
+    "sweep_guard": _sweep_sql([_point_sql(u, _quantiles_sql(W.union_targets(100, 0.2, u))) for u in (0.21, 0.4, 0.6, 0.8, 1.0)]),
+    "sweep_constants": _sweep_sql([_point_sql(m, _quantiles_sql(W.selectivity_targets(m, 20 / m))) for m in (25, 50, 100, 200, 300)]),
+    "sweep_overlap": _sweep_sql([_point_sql(g, _quantiles_sql(W.selectivity_targets(100, g / 100))) for g in (5, 10, 20, 40, 70, 90)]),
+    "sweep_batch": _sweep_sql([_point_sql(x, _DEFAULT, share=x) for x in (0.02, 0.2, 0.4, 0.8)]),
+    "sweep_frequency": _sweep_sql([_point_sql(f, _DEFAULT, s_per_r=f) for f in (0.1, 0.5, 1.0, 2.0, 10.0)]),
+    "sweep_fired": _sweep_sql([_point_sql(k, _DEFAULT, where=_BELOW(k)) for k in (0.0, 0.02, 0.1, 0.5, 1.0)]),
+    "sweep_equality_constants": _sweep_sql([_point_sql(m, _SEGMENTS(m), "segment", "=") for m in (1, 2, 5, 10, 25, 50)]),
+    "sweep_equality_fired": _sweep_sql([_point_sql(k, _SEGMENTS(50), "segment", "=", where=_AMONG(k)) for k in (0.0, 0.02, 0.1, 0.5, 1.0)]),
+    "sweep_queries": _sweep_sql([_point_sql(n, _DEFAULT, queries=n) for n in (100, 1000, 10000)]),
+}

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 import random
 
 from pyspark.sql import Column, DataFrame
@@ -80,7 +81,7 @@ def constants_at(df: DataFrame, attr: str, op: str, targets: list[float], *, exa
     points = [1 - t if op in (">", ">=") else t for t in targets]
     q = F.percentile(attr, F.array(*[F.lit(p) for p in points])) if exact else F.percentile_approx(attr, points, 10000)
     values = df.agg(q.alias("q")).first()["q"] or []
-    values = [int(v) for v in values]
+    values = [math.floor(round(float(v), 3)) for v in values]  # rounded first, so that engines that interpolate in another order agree
     return Constants.of(attr, op, list(dict.fromkeys(values)))
 
 
