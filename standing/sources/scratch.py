@@ -26,8 +26,15 @@ def scratch(spark: SparkSession, tag: str) -> str:
     return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
 
 
+def drop_at_end(spark: SparkSession, path: str) -> None:
+    """Delete an intermediate when the driver's JVM ends: plans made from it may be run until then."""
+    there = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    there.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(there)
+
+
 def stored(df: DataFrame, tag: str) -> DataFrame:
     """df as a table that outlives its executors: a barrier for the optimizer and a cut of the lineage."""
     path = scratch(df.sparkSession, tag)
     df.write.parquet(path)
+    drop_at_end(df.sparkSession, path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
