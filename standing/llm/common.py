@@ -10,7 +10,7 @@ import zipfile
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..sources.scratch import scratch, shared_dir, stored
+from ..sources.scratch import drop_at_end, scratch, shared_dir, stored
 
 PACKAGE = __name__.split(".")[0]
 
@@ -33,6 +33,7 @@ def ship_package(spark: SparkSession) -> None:
     out = there.getFileSystem(sc._jsc.hadoopConfiguration()).create(there)
     out.write(bytearray(made.getvalue()))
     out.close()
+    drop_at_end(spark, path)
     sc.addPyFile(path)
     sc._shipped_package = PACKAGE
 

@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import dealt_join, remove, ship_package, utf8, work_path, written
+from .common import dealt_join, drop_at_end, remove, ship_package, utf8, work_path, written
 
 SEED = 42
 BITS = 64
@@ -293,6 +293,7 @@ def closure(links: DataFrame, *, a: str = "a", b: str = "b", rounds: int = 60) -
         remove(spark, path)
         path = there
         if done:
+            drop_at_end(spark, path)
             return after.select(F.col("u").alias("member"), F.col("v").alias("root"))
     raise RuntimeError(f"links are not closed after {rounds} rounds")
 

@@ -24,7 +24,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import dealt_join, ship_package, work_path, written
+from .common import dealt_join, drop_at_end, ship_package, work_path, written
 
 MAGIC = b"\x1f\x8b\x08"
 VERSION = re.compile(rb"WARC/1\.[01]\r\n")
@@ -286,6 +286,7 @@ def archive_round_trip(pages: DataFrame, *, id_col: str = "page_id", uri_col: st
     spark = pages.sparkSession
     path = work_path(spark, "warc")
     write_archives(pages, path, id_col=id_col, uri_col=uri_col, payload_col=payload_col)
+    drop_at_end(spark, path)
     kind = pages.schema[id_col].dataType.simpleString()
     number = lambda c: F.expr(f"cast(nullif(regexp_extract({c}, '^<urn:page:(.*)>$', 1), 'null') as {kind})")
     kept = read_archives(spark, path, with_payload=False).where("record_type in ('response', 'revisit')")
