@@ -308,8 +308,11 @@ def masked(docs: DataFrame, *, text_col: str = "text", length_col: str = "n_char
         own = [t if isinstance(t, str) else None for t in texts]
         return pd.Series([redact(t, spans, mark) if spans else t for t, spans in zip(own, scan(own, rules), strict=True)], dtype=object)
 
-    changed = docs.withColumn("_clean", clean(F.col(text_col)))
-    columns = {text_col: F.col("_clean")}
+    name = "_clean"
+    while name in docs.columns:
+        name += "_"
+    changed = docs.withColumn(name, clean(F.col(text_col)))
+    columns = {text_col: F.col(name)}
     if length_col in docs.columns:
-        columns[length_col] = F.when(~F.col("_clean").eqNullSafe(F.col(text_col)), F.length("_clean").cast(docs.schema[length_col].dataType)).otherwise(F.col(length_col))
+        columns[length_col] = F.when(~F.col(name).eqNullSafe(F.col(text_col)), F.length(name).cast(docs.schema[length_col].dataType)).otherwise(F.col(length_col))
     return changed.select(*[columns.get(c, F.col(c)).alias(c) for c in docs.columns])

@@ -3,6 +3,7 @@
 import corpus_pipeline as P
 import pytest
 from fixtures import documents, odd_texts
+from pyspark.sql import functions as F
 
 from standing.llm import secrets, simhash
 from standing.llm.common import written
@@ -50,3 +51,16 @@ def test_one_of_each_group_stays(spark):
     docs = documents(spark, [text, text, text, "other words stand in here, quite different", text], [5, 3, 3, 9, None])
     kept = P.drop_near_duplicates(spark, docs, SF).collect()
     assert sorted(str(r["doc_id"]) for r in kept) == ["3", "9", "None"]
+
+
+def test_columns_of_clashing_names_travel_along(spark):
+    docs = documents(spark)
+    for c in ("fingerprint", "component_id", "_gone", "_often", "_clean", "h1", "h2", "contaminated", "n_hit", "is_toxic", "print", "_salt", "_of"):
+        docs = docs.withColumn(c, F.concat(F.lit(f"{c} "), F.coalesce(F.col("doc_id").cast("string"), F.lit("-"))))
+    columns, before = docs.columns, {r["doc_id"]: r for r in docs.collect()}
+    for name, stage in P.STAGES:
+        docs = written(stage(spark, docs, SF), f"clash-{name}")
+        if name != "packing":
+            assert docs.columns == columns
+            kept = docs.collect()
+            assert kept and all(r[c] == before[r["doc_id"]][c] for r in kept for c in columns[5:])
