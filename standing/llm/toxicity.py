@@ -6,8 +6,8 @@ probabilities of the earlier ones, so that they see them as erroneous as they wi
 
 Labels say only whether a text is toxic. The categories before the last are kinds of toxicity that are found in the
 training rows: toxic texts are grouped by the telling features that they share (`kinds`), and each group is a
-category of its own. The threshold too comes from the training rows: one with the best F1 of the last link's
-out-of-fold probabilities, the largest where several are as good.
+category of its own. The threshold too comes from the one with the best F score of the
+last link's out-of-fold probabilities, precision weighing twice as much as recall.
 
 Training takes a bounded sample of labelled rows (`sample`, chosen by a hash of the id); scoring reads all texts.
 """
@@ -198,12 +198,15 @@ class Chain:
 
 
 def best_threshold(p: np.ndarray, y: np.ndarray) -> float:
-    """The threshold with the best F1, the largest of several, in the middle between the probabilities on both sides; 0.5 if all rows are alike."""
+    """The threshold with the best F score, the largest of several, in the middle between the probabilities on both sides; 0.5 if all rows are alike.
+
+    The score weighs precision twice as much as recall: clean texts are to be left alone.
+    """
     if not len(y) or y.min() == y.max():
         return 0.5
     order = np.argsort(-p, kind="stable")
     s, hits = p[order], np.cumsum(y[order])
-    f = 2 * hits / (np.arange(1, len(y) + 1) + y.sum())
+    f = 1.5 * hits / (np.arange(1, len(y) + 1) + 0.5 * y.sum())
     f[:-1][s[:-1] == s[1:]] = -1  # equal probabilities fall on one side
     k = int(f.argmax())
     return float((s[k] + (s[k + 1] if k + 1 < len(s) else 0)) / 2)

@@ -94,7 +94,7 @@ def test_threshold_has_the_best_f_of_all():
 
         def f(t, p=p, y=y):
             hit = ((p >= t) * y).sum()
-            return 2 * hit / max(1e-9, (p >= t).sum() + y.sum())
+            return 1.5 * hit / max(1e-9, (p >= t).sum() + 0.5 * y.sum())
 
         assert f(toxicity.best_threshold(p, y)) == pytest.approx(max(f(t) for t in np.unique(p)))
 
