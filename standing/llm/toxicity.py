@@ -6,8 +6,8 @@ probabilities of the earlier ones, so that they see them as erroneous as they wi
 
 Labels say only whether a text is toxic. The categories before the last are kinds of toxicity that are found in the
 training rows: toxic texts are grouped by the telling features that they share (`kinds`), and each group is a
-category of its own. The threshold too comes from the one with the best F score of the
-last link's out-of-fold probabilities, precision weighing twice as much as recall.
+category of its own. The threshold comes from the training rows too: the one with the best F score of the last
+link's out-of-fold probabilities, precision weighing twice as much as recall.
 
 Training takes a bounded sample of labelled rows (`sample`, chosen by a hash of the id); scoring reads all texts.
 """
@@ -217,12 +217,12 @@ def fit_chain(codes: list[np.ndarray], toxic: np.ndarray, folds: np.ndarray, *,
 
     The models' weights are by codes; named() gives them their features' names.
     """
-    table, before = Table(codes), np.zeros((len(codes), 0))
-    links: dict[str, Linear] = {}
-    everywhere = np.ones(len(codes), dtype=bool)
+    n, table = len(codes), Table(codes)
+    del codes
+    before, links, everywhere = np.zeros((n, 0)), {}, np.ones(n, dtype=bool)
     for name, y in (kinds(table, toxic, n_kinds) | {"toxic": toxic}).items():
         links[name], _ = fit_linear(table, everywhere, before, y, most=most)
-        out = np.full(len(codes), float(y.mean()) if len(y) else 0.0)
+        out = np.full(n, float(y.mean()) if n else 0.0)
         for fold in range(n_folds):
             outside = folds == fold
             if outside.any() and not outside.all():
@@ -284,7 +284,9 @@ def train(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_co
 
     kind = rows.schema["doc_id"].dataType.simpleString()
     got = rows.mapInPandas(coded, f"doc_id {kind}, label int, codes binary").toPandas().sort_values(["doc_id", "label", "codes"], ignore_index=True)
-    chain = fit_chain([np.frombuffer(c, dtype=np.uint32) for c in got["codes"]], got["label"].to_numpy(dtype=float), np.arange(len(got)) % 5)
+    codes, toxic = [np.frombuffer(c, dtype=np.uint32) for c in got["codes"]], got["label"].to_numpy(dtype=float)
+    del got
+    chain = fit_chain(codes, toxic, np.arange(len(toxic)) % 5)
     wanted = {c for m in chain.links.values() for c in m.weights}
 
     def found(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
