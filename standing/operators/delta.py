@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from . import joins
+
 WEIGHT = "_w"
 
 
@@ -53,8 +55,11 @@ def apply_select(delta: DataFrame, condition: Column) -> DataFrame:
     return delta.where(condition)
 
 
-def apply_join(left: DataFrame, right: DataFrame, keys: list[str], *, hint: str | None = None) -> DataFrame:
-    """Inner join where either side may carry weights; they multiply. hint: `broadcast_left`, `shuffle_hash` or `merge`."""
+def apply_join(left: DataFrame, right: DataFrame, keys: list[str], *, hint: str | None = None, salts: int = 0) -> DataFrame:
+    """Inner join where either side may carry weights; they multiply. hint: `broadcast_left`, `shuffle_hash` or `merge`.
+
+    salts deals each key of left over so many tasks and repeats right for them, where adaptive skew joins are off or can't help.
+    """
     lw, rw = WEIGHT in left.columns, WEIGHT in right.columns
     left = left.withColumnRenamed(WEIGHT, "_lw") if lw else left
     right = right.withColumnRenamed(WEIGHT, "_rw") if rw else right
@@ -63,7 +68,8 @@ def apply_join(left: DataFrame, right: DataFrame, keys: list[str], *, hint: str
     elif hint:
         right = right.hint(hint)
     weight = F.col("_lw") * F.col("_rw") if lw and rw else F.col("_lw") if lw else F.col("_rw") if rw else F.lit(1)
-    return left.join(right, keys).withColumn(WEIGHT, weight.cast("int")).drop("_lw", "_rw")
+    met = joins.salted(left, right, keys, salts) if salts > 1 else left.join(right, keys)
+    return met.withColumn(WEIGHT, weight.cast("int")).drop("_lw", "_rw")
 
 
 def apply_changes(old: DataFrame, delta: DataFrame) -> DataFrame:

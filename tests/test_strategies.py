@@ -290,3 +290,12 @@ def test_too_many_separate_joins_are_refused(spark):
     c = Constants.of("price_cents", ">", list(range(-strategies.MOST_PLANS - 1, 0)))
     with pytest.raises(ValueError, match="separate joins"):
         strategies.select_first_s(frame(spark, QUOTES, R), frame(spark, PROFILES, S), KEY, variant="per_group", c=c)
+
+
+def test_hints_and_salts_change_no_row(spark):
+    d, s = weighted(spark, DELTA_R, R), frame(spark, PROFILES, S)
+    want = D.checksum(D.apply_join(d, s, KEY)).collect()
+    for how in ({"hint": "broadcast_left"}, {"hint": "shuffle_hash"}, {"hint": "merge"}, {"salts": 4}):
+        assert D.checksum(D.apply_join(d, s, KEY, **how).select(*D.apply_join(d, s, KEY).columns)).collect() == want
+    plan = D.apply_join(d, s, KEY, hint="merge")._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan
