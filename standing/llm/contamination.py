@@ -17,8 +17,6 @@ from pyspark.sql import functions as F
 from .common import dealt_join, written
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-#: Tasks that the texts with one window are dealt over.
-SALTS = 16
 #: What stands between words: all of ASCII but digits and letters.
 BREAKS = "".join(c for c in map(chr, range(128)) if not c.isalnum())
 
@@ -64,7 +62,7 @@ def decontaminate(docs: DataFrame, items: DataFrame, *, id_col: str = "doc_id",
     wanted = written(prints.union(short.select("h")).distinct(), "item-prints")
     # All windows of items, each once with the ids that have it. Long and short ones are looked up alike.
     wide = long_items.select("item", F.explode(F.expr(f"transform(sequence(1, size(iw) - {window - 1}), i -> slice(iw, i, {window}))")).alias("ws")).union(short.select("item", "iw"))
-    windows = written(wide.groupBy("ws").agg(F.collect_set("item").alias("ids")).select(F.xxhash64("ws").alias("wh"), "ws", "ids"), "item-windows")
+    windows = written(wide.groupBy("ws").agg(F.collect_set("item").alias("ids")), "item-windows")
 
     # One pass over all texts: a row of each document's own, and one for each fingerprint that it shares with an item.
     worded = keyed.select("doc_id", "h1", "h2", words_of(F.col("t")).alias("w")).withColumn("g", F.expr(gram_hashes("w", k)))
@@ -86,11 +84,11 @@ def decontaminate(docs: DataFrame, items: DataFrame, *, id_col: str = "doc_id",
     spots = again.select("h1", "h2", "w", F.explode(F.expr(starts)).alias("s")).select("h1", "h2", "s", F.expr(f"slice(w, s + 1, {window})").alias("dw")).where(f"size(dw) = {window}")
     for n in lengths:
         spots = spots.union(again.select("h1", "h2", "w", F.explode(F.expr(places(n))).alias("s")).select("h1", "h2", "s", F.expr(f"slice(w, s + 1, {n})").alias("dw")))
-    # A passage that many texts share has one row in windows: its texts are dealt over tasks and that row repeated.
-    salts = F.sequence(F.lit(0), F.lit(SALTS - 1))
-    probed = spots.withColumn("dh", F.xxhash64("dw")).withColumn("salt", F.pmod("h1", F.lit(SALTS)).cast("int"))
-    side = windows.withColumn("of", F.explode(salts))
-    hits = probed.join(side, (probed["dh"] == side["wh"]) & (probed["salt"] == side["of"]) & (probed["dw"] == side["ws"]))
+    # A passage that many texts share has one row in windows: with the number of its places the join deals them over tasks.
+    probed = written(spots, "spots")
+    places_of = probed.groupBy("dw").agg(F.count("*").alias("n"))
+    known = written(windows.join(places_of, windows["ws"] == places_of["dw"]).select("dw", "ids", "n"), "known-windows")
+    hits = dealt_join(probed, known, ["dw"], ["ids"], count="n", by="h1").where("ids is not null")
     spans = hits.select("h1", "h2", F.col("s").cast("int").alias("s"), (F.col("s") + F.size("dw")).cast("int").alias("e"), "ids")
     # Words inside any span: spans of one text are joined where they touch, in order of their start.
     covered = spans.groupBy("h1", "h2").agg(F.array_sort(F.collect_set(F.struct("s", "e"))).alias("ss"))
