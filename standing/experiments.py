@@ -9,9 +9,9 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
-from functools import reduce
+from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import workload as W
@@ -32,89 +32,111 @@ def sources(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     return tables.quotes(spark, sf_dir).drop("status"), stored(tables.profiles(spark, sf_dir), "profiles")
 
 
-def point(r: DataFrame, s: DataFrame, c: Constants, *, share: float = SHARE, s_per_r: float = 1.0, queries: int = 1000, where=None) -> DataFrame:
-    """Priced counters of one parameter setting."""
-    x = W.share_to_x(share)
-    r_old, s_old = W.old_snapshot(r, "order_id", x), W.old_snapshot(s, "order_id", x, W.S_OFFSET)
-    dr, ds = W.make_delta(r, "order_id", x, where=where), W.make_delta(s, "order_id", x, W.S_OFFSET)
-    return counters.priced(counters.sweep_units(r_old, dr, s_old, ds, c, KEY, queries=queries), s_per_r)
+@dataclass(frozen=True)
+class Point:
+    """One parameter setting of a sweep."""
+
+    x: float
+    c: Constants
+    share: float = SHARE
+    s_per_r: float = 1.0
+    queries: int = 1000
+    where: Column | None = None
+
+
+def _settings(points: list[Point]) -> list[counters.Setting]:
+    """Points as settings; those of one share have their conditions in common."""
+    key = KEY[0]
+    of = {n: (W.in_old(key, n), W.in_delta(key, n), W.in_old(key, n, W.S_OFFSET), W.in_delta(key, n, W.S_OFFSET)) for n in {W.share_to_x(p.share) for p in points}}
+    found = []
+    for p in points:
+        old_r, changed_r, old_s, changed_s = of[W.share_to_x(p.share)]
+        found.append(counters.Setting(p.c, old_r, changed_r if p.where is None else changed_r & p.where, old_s, changed_s))
+    return found
 
 
-def _sweep(points: list[tuple[float, DataFrame]]) -> DataFrame:
-    rows = reduce(DataFrame.unionByName, [df.withColumn("x", F.lit(float(x))) for x, df in points])
-    return rows.select("x", "strategy", *[F.round(c, 4).alias(c) for c in ("r_seconds", "s_seconds", "seconds")])
+def _sweep(spark: SparkSession, sf_dir: str, points: list[Point]) -> DataFrame:
+    """Priced counters of all points, counted together: R and S are read and joined once, S without what only results carry."""
+    s = stored(tables.profiles(spark, sf_dir).select(*KEY), "profile-keys")
+    given = spark.createDataFrame([(i, float(p.x), float(p.s_per_r), p.queries) for i, p in enumerate(points)], "setting int, x double, s_per_r double, queries long")
+    n = counters.setting_counts(tables.quotes(spark, sf_dir), s, _settings(points), KEY).join(F.broadcast(given), "setting")
+    units = counters.units_of(n, points[0].c.op, keep=("x", "s_per_r"))
+    return counters.priced(units, F.col("s_per_r"), by=("x", "s_per_r")).select("x", "strategy", *[F.round(c, 4).alias(c) for c in ("r_seconds", "s_seconds", "seconds")])
 
 
 def ranged(r: DataFrame, m: int, mean: float) -> Constants:
     return W.range_constants(r, "price_cents", ">", m, mean)
 
 
+def _prices(spark: SparkSession, sf_dir: str, sets: list[list[float]]) -> list[Constants]:
+    """Constants of prices for several lists of selectivities."""
+    return W.constants_sets(tables.quotes(spark, sf_dir), "price_cents", ">", sets)
+
+
+def _default(spark: SparkSession, sf_dir: str) -> Constants:
+    return ranged(tables.quotes(spark, sf_dir), 100, 0.2)
+
+
 def guard(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Selectivity of the union, at a constant mean of 0.2."""
-    r, s = sources(spark, sf_dir)
-    return _sweep([(u, point(r, s, W.constants_at(r, "price_cents", ">", W.union_targets(100, 0.2, u)))) for u in (0.21, 0.4, 0.6, 0.8, 1.0)])
+    unions = (0.21, 0.4, 0.6, 0.8, 1.0)
+    return _sweep(spark, sf_dir, [Point(u, c) for u, c in [(u, *_prices(spark, sf_dir, [W.union_targets(100, 0.2, u)])) for u in unions]])
 
 
 def constants(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Number of distinct constants, at a constant sum of selectivities of 20."""
-    r, s = sources(spark, sf_dir)
-    return _sweep([(m, point(r, s, ranged(r, m, 20 / m))) for m in (25, 50, 100, 200, 300)])
+    counts = (25, 50, 100, 200, 300)
+    return _sweep(spark, sf_dir, [Point(m, c) for m, c in zip(counts, _prices(spark, sf_dir, [W.selectivity_targets(m, 20 / m) for m in counts]), strict=True)])
 
 
 def overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Sum of selectivities, at 100 constants."""
-    r, s = sources(spark, sf_dir)
-    return _sweep([(g, point(r, s, ranged(r, 100, g / 100))) for g in (5, 10, 20, 40, 70, 90)])
+    sums = (5, 10, 20, 40, 70, 90)
+    return _sweep(spark, sf_dir, [Point(g, c) for g, c in [(g, *_prices(spark, sf_dir, [W.selectivity_targets(100, g / 100)])) for g in sums]])
 
 
 def batch(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Share of the sources that an event changes."""
-    r, s = sources(spark, sf_dir)
-    c = ranged(r, 100, 0.2)
-    return _sweep([(x, point(r, s, c, share=x)) for x in (0.02, 0.2, 0.4, 0.8)])
+    c = _default(spark, sf_dir)
+    return _sweep(spark, sf_dir, [Point(x, c, share=x) for x in (0.02, 0.2, 0.4, 0.8)])
 
 
 def frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
     """S events per R event: both kinds counted once, weighted differently."""
-    r, s = sources(spark, sf_dir)
-    c = ranged(r, 100, 0.2)
-    return _sweep([(f, point(r, s, c, s_per_r=f)) for f in (0.1, 0.5, 1.0, 2.0, 10.0)])
+    c = _default(spark, sf_dir)
+    return _sweep(spark, sf_dir, [Point(f, c, s_per_r=f) for f in (0.1, 0.5, 1.0, 2.0, 10.0)])
 
 
 def fired(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Share of upper groups that R events fire: their changes are confined to prices below a quantile."""
-    r, s = sources(spark, sf_dir)
-    c = ranged(r, 100, 0.2)
+    c = _default(spark, sf_dir)
     values = [v for _, v in c.weakest_first()]
     found = []
     for k in (0.0, 0.02, 0.1, 0.5, 1.0):
         top = values[min(len(values) - 1, round(k * len(values)))] if k else values[0]
-        found.append((k, point(r, s, c, where=None if k == 1 else F.col("price_cents") <= top)))
-    return _sweep(found)
+        found.append(Point(k, c, where=None if k == 1 else F.col("price_cents") <= top))
+    return _sweep(spark, sf_dir, found)
 
 
 def equality_constants(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Number of constants of equality predicates over 500 values."""
-    r, s = sources(spark, sf_dir)
-    return _sweep([(m, point(r, s, W.equality_constants("segment", m))) for m in (1, 2, 5, 10, 25, 50)])
+    return _sweep(spark, sf_dir, [Point(m, W.equality_constants("segment", m)) for m in (1, 2, 5, 10, 25, 50)])
 
 
 def equality_fired(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Share of upper groups fired, under 50 equality predicates."""
-    r, s = sources(spark, sf_dir)
     c = W.equality_constants("segment", 50)
     found = []
     for k in (0.0, 0.02, 0.1, 0.5, 1.0):
         some = [v for _, v in c.rows[: round(k * 50)]]
-        found.append((k, point(r, s, c, where=None if k == 1 else F.col("segment").isin(some) | (F.col("segment") % 10 != 0))))
-    return _sweep(found)
+        found.append(Point(k, c, where=None if k == 1 else F.col("segment").isin(some) | (F.col("segment") % 10 != 0)))
+    return _sweep(spark, sf_dir, found)
 
 
 def queries(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Number of standing queries over the same 100 constants: grouped costs stay, independent ones grow with it."""
-    r, s = sources(spark, sf_dir)
-    c = ranged(r, 100, 0.2)
-    return _sweep([(n, point(r, s, c, queries=n)) for n in (100, 1000, 10000)])
+    c = _default(spark, sf_dir)
+    return _sweep(spark, sf_dir, [Point(n, c, queries=n) for n in (100, 1000, 10000)])
 
 
 SWEEPS: dict[str, Callable[[SparkSession, str], DataFrame]] = {

@@ -140,6 +140,32 @@ def rank_constants(df: DataFrame, c: Constants, *, literal_limit: int = LITERALS
     as a column expression; beyond it, an Arrow function searches a sorted array. Both compare in the same type.
     """
     checked_names(df.drop(TAG))
+    attr = F.col(c.attr)
+    rank, weakest = _rank(df, c, literal_limit)
+    if weakest is not None:
+        return df.where(attr.isNotNull() & weakest).withColumn(RANKED, rank)
+    return df.where(attr.isNotNull()).withColumn(RANKED, rank).where(f"{RANKED} > 0")
+
+
+def place_constants(df: DataFrame, c: Constants, *, literal_limit: int = LITERALS) -> DataFrame:
+    """df with `_rank` and all of its rows: how many constants of a range are met, or which of an equality's in weakest_first order, from 1; 0 if none is."""
+    checked_names(df)
+    attr = F.col(c.attr)
+    exact, kind = c.typed(df.sparkSession, df.schema[c.attr].dataType)
+    if not len(exact):
+        return df.withColumn(RANKED, F.lit(0))
+    if c.op == "=":
+        # Numbered before they are typed, as equalities that nothing meets are gone then.
+        places = {i: k for k, (i, _) in enumerate(c.weakest_first(), 1)}
+        side = Constants(c.attr, c.op, tuple((places[i], v) for i, v in exact.rows)).frame(df.sparkSession, kind)
+        placed = df.join(F.broadcast(side) if len(c) <= MOST_SENT else side, attr == F.col("const_val"), "left")
+        return placed.withColumn(RANKED, F.coalesce(TAG, F.lit(0))).drop(TAG, "const_val")
+    rank, weakest = _rank(df, c, literal_limit)
+    return df.withColumn(RANKED, F.when(attr.isNotNull() if weakest is None else weakest, rank).otherwise(0))
+
+
+def _rank(df: DataFrame, c: Constants, literal_limit: int) -> tuple[Column, Column | None]:
+    """The rank of rows that aren't null, and the condition that they have to meet first, if any."""
     exact, name = c.typed(df.sparkSession, df.schema[c.attr].dataType)
     ordered = [v for _, v in exact.weakest_first()]
     attr, kind = F.col(c.attr), T.DoubleType() if name == "double" else df.schema[c.attr].dataType
@@ -160,13 +186,11 @@ def rank_constants(df: DataFrame, c: Constants, *, literal_limit: int = LITERALS
             mid = (low + high + 1) // 2
             return f"case when {_quoted(c.attr)} {c.op} {texts[mid - 1]} then {search_sql(mid, high)} else {search_sql(low, mid - 1)} end"
 
-        met = df.where(attr.isNotNull() & holds(attr, c.op, value(0)))
-        return met.withColumn(RANKED, F.expr(search_sql(1, len(ordered))) if None not in texts else search(1, len(ordered)))
+        return F.expr(search_sql(1, len(ordered))) if None not in texts else search(1, len(ordered)), holds(attr, c.op, value(0))
     from ..functions.udfs import rank_function
 
     keys = _keys(df.sparkSession, ordered, name, kind)
-    ranked = df.where(attr.isNotNull()).withColumn(RANKED, rank_function(keys, c.op)(search_key(attr, kind)))
-    return ranked.where(f"{RANKED} > 0")
+    return rank_function(keys, c.op)(F.coalesce(search_key(attr, kind), F.lit(keys[0]))), None  # the function may see rows that a condition leaves out
 
 
 def search_key(col: Column, kind: T.DataType) -> Column | None:

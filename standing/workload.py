@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+import bisect
+import itertools
 import math
 import random
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .operators.delta import WEIGHT
 from .operators.match import Constants
+from .sources.scratch import stored
 
 #: Places that the snapshots of S are shifted by, so that changes of R and S don't coincide.
 S_OFFSET = 500
@@ -24,8 +27,18 @@ def bucket_sql(key: str, offset: int = 0) -> str:
     return f"(({key} * 7919 + {104729 + offset}) % 1000)"
 
 
+def in_old(key: str, x: int = 100, offset: int = 0) -> Column:
+    """Rows of the old snapshot."""
+    return bucket(key, offset) >= x
+
+
+def in_delta(key: str, x: int = 100, offset: int = 0) -> Column:
+    """Rows that a change batch inserts or deletes."""
+    return bucket(key, offset) < 2 * x
+
+
 def old_snapshot(df: DataFrame, key: str, x: int = 100, offset: int = 0) -> DataFrame:
-    return df.where(bucket(key, offset) >= x)
+    return df.where(in_old(key, x, offset))
 
 
 def new_snapshot(df: DataFrame, key: str, x: int = 100, offset: int = 0, y: int = 0, value: str | None = None) -> DataFrame:
@@ -39,9 +52,8 @@ def new_snapshot(df: DataFrame, key: str, x: int = 100, offset: int = 0, y: int
 
 def make_delta(df: DataFrame, key: str, x: int = 100, offset: int = 0, where: Column | None = None) -> DataFrame:
     """As many inserts as deletes, x thousandths each; where confines both."""
-    b = bucket(key, offset)
     rows = df if where is None else df.where(where)
-    return rows.where(b < 2 * x).withColumn(WEIGHT, F.when(bucket(key, offset) < x, 1).otherwise(-1))
+    return rows.where(in_delta(key, x, offset)).withColumn(WEIGHT, F.when(bucket(key, offset) < x, 1).otherwise(-1))
 
 
 def share_to_x(share: float) -> int:
@@ -76,13 +88,45 @@ def union_targets(m: int, mean: float, u: float) -> list[float]:
     return [*(low + (high - low) * (k + 0.5) / (m - 1) for k in range(m - 1)), u]
 
 
+def quantiles(df: DataFrame, attr: str, points: list[float]) -> list[float]:
+    """Exact quantiles of a column of numbers, interpolated between neighbours; none without values.
+
+    The distinct values are laid out in order and counted off by partition: no task or driver holds all of them, and
+    what a quantile costs does not depend on their number.
+    """
+    counted = df.where(F.col(attr).isNotNull()).groupBy(F.col(attr).alias("v")).agg(F.count("*").alias("n"))
+    laid = stored(counted.repartitionByRange("v").withColumn("part", F.spark_partition_id()), "ordered")
+    starts, total = [], 0
+    for part, n in sorted(tuple(r) for r in laid.groupBy("part").agg(F.sum("n")).collect()):  # as many as partitions
+        starts.append((total, part))
+        total += n
+    if not total:
+        return []
+    places = [(total - 1) * p for p in points]
+    wanted = sorted({f(p) for p in places for f in (math.floor, math.ceil)})
+    in_part = [(k, *starts[bisect.bisect_right(starts, (k, math.inf)) - 1]) for k in wanted]
+    places_in = df.sparkSession.createDataFrame([(part, k, k - start) for k, start, part in in_part], "part int, place long, at long")
+    below = laid.withColumn("below", F.sum("n").over(Window.partitionBy("part").orderBy("v")) - F.col("n"))
+    met = below.join(F.broadcast(places_in), "part").where("at >= below and at < below + n")
+    value = {r["place"]: float(r["v"]) for r in met.select("place", "v").collect()}  # at most two a point
+    found = []
+    for p in places:
+        low, high = value[math.floor(p)], value[math.ceil(p)]
+        found.append(low if low == high else (math.ceil(p) - p) * low + (p - math.floor(p)) * high)
+    return found
+
+
 def constants_at(df: DataFrame, attr: str, op: str, targets: list[float], *, exact: bool = True) -> Constants:
-    """Constants whose predicates have the target selectivities: quantiles of the attribute in one aggregation."""
-    points = [1 - t if op in (">", ">=") else t for t in targets]
-    q = F.percentile(attr, F.array(*[F.lit(p) for p in points])) if exact else F.percentile_approx(attr, points, 10000)
-    values = df.agg(q.alias("q")).first()["q"] or []
-    values = [math.floor(round(float(v), 3)) for v in values]  # rounded first, so that engines that interpolate in another order agree
-    return Constants.of(attr, op, list(dict.fromkeys(values)))
+    """Constants whose predicates have the target selectivities: quantiles of the attribute."""
+    return constants_sets(df, attr, op, [targets], exact=exact)[0]
+
+
+def constants_sets(df: DataFrame, attr: str, op: str, sets: list[list[float]], *, exact: bool = True) -> list[Constants]:
+    """Constants for several lists of targets, from one set of quantiles."""
+    points = [1 - t if op in (">", ">=") else t for targets in sets for t in targets]
+    values = quantiles(df, attr, points) if exact else df.agg(F.percentile_approx(attr, points, 10000).alias("q")).first()["q"] or []
+    values = iter([math.floor(round(float(v), 3)) for v in values])  # rounded first, so that engines that interpolate in another order agree
+    return [Constants.of(attr, op, list(dict.fromkeys(itertools.islice(values, len(targets))))) for targets in sets]
 
 
 def range_constants(df: DataFrame, attr: str, op: str, m: int, mean: float, *, exact: bool = True) -> Constants:
