@@ -80,7 +80,7 @@ def _default(spark: SparkSession, sf_dir: str) -> Constants:
 def guard(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Selectivity of the union, at a constant mean of 0.2."""
     unions = (0.21, 0.4, 0.6, 0.8, 1.0)
-    return _sweep(spark, sf_dir, [Point(u, c) for u, c in [(u, *_prices(spark, sf_dir, [W.union_targets(100, 0.2, u)])) for u in unions]])
+    return _sweep(spark, sf_dir, [Point(u, c) for u, c in zip(unions, _prices(spark, sf_dir, [W.union_targets(100, 0.2, u) for u in unions]), strict=True)])
 
 
 def constants(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -51,7 +51,7 @@ def test_sweeps_join_once_for_all_points(spark, sf_dir, name):
     assert counters.joins_in(QUERIES[name](spark, sf_dir), experiments.KEY[0]) == 1
 
 
-@pytest.mark.parametrize("name", ["sweep_constants"])
+@pytest.mark.parametrize("name", ["sweep_constants", "sweep_guard"])
 def test_constants_of_all_points_come_from_one_set_of_quantiles(spark, sf_dir, monkeypatch, name):
     calls, own = [], W.quantiles
     monkeypatch.setattr(W, "quantiles", lambda *a: calls.append(a) or own(*a))
