@@ -92,7 +92,7 @@ def constants(spark: SparkSession, sf_dir: str) -> DataFrame:
 def overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Sum of selectivities, at 100 constants."""
     sums = (5, 10, 20, 40, 70, 90)
-    return _sweep(spark, sf_dir, [Point(g, c) for g, c in [(g, *_prices(spark, sf_dir, [W.selectivity_targets(100, g / 100)])) for g in sums]])
+    return _sweep(spark, sf_dir, [Point(g, c) for g, c in zip(sums, _prices(spark, sf_dir, [W.selectivity_targets(100, g / 100) for g in sums]), strict=True)])
 
 
 def batch(spark: SparkSession, sf_dir: str) -> DataFrame:
