@@ -176,11 +176,12 @@ class TrigramIndex:
 
     def __init__(self, interest: set[bytes]) -> None:
         self.of = {int.from_bytes(t, "big"): t for t in interest}
-        self.wanted = np.zeros(1 << 24, dtype=bool)
-        self.wanted[list(self.of)] = True
+        self.codes = np.array(sorted(self.of), dtype=np.uint32)
+        self.heads = np.zeros(1 << 16, dtype=bool)  # by the first two bytes
+        self.heads[self.codes >> 8] = True
         self.n, self.postings = 0, {}
 
-    def fill(self, texts: list[bytes], step: int = 1 << 22) -> None:
+    def fill(self, texts: list[bytes], step: int = 1 << 18) -> None:
         """Index texts; bytes are read in runs of step, so that long texts need no more memory."""
         self.n = len(texts)
         starts = np.concatenate([[0], np.cumsum([len(t) + 2 for t in texts])])  # two zero bytes keep texts apart
@@ -188,13 +189,15 @@ class TrigramIndex:
         codes, docs = [], []
         data = np.frombuffer(whole, dtype=np.uint8)
         for at in range(0, max(0, len(data) - 2), step):
-            part = data[at : at + step + 2].astype(np.uint32)
+            part = data[at : at + step + 2]
             if len(part) < 3:
                 break
-            code = (part[:-2] << 16) | (part[1:-1] << 8) | part[2:]
-            hit = np.flatnonzero(self.wanted[code])
-            codes.append(code[hit])
-            docs.append(np.searchsorted(starts, hit + at, side="right") - 1)
+            head = (part[:-2].astype(np.uint16) << 8) | part[1:-1]
+            hit = np.flatnonzero(self.heads[head])
+            code = (head[hit].astype(np.uint32) << 8) | part[hit + 2]
+            same = self.codes[np.minimum(np.searchsorted(self.codes, code), len(self.codes) - 1)] == code
+            codes.append(code[same])
+            docs.append(np.searchsorted(starts, hit[same] + at, side="right") - 1)
         self.postings = {}
         if codes:
             code, doc = np.concatenate(codes), np.concatenate(docs)
@@ -237,18 +240,35 @@ def _fast(rule: Rule) -> re.Pattern:
     return rule.compiled()
 
 
-def scan(texts: list[str | None], rules: tuple[Rule, ...] = RULES) -> list[list[tuple[int, int, int]]]:
-    """Per text its spans (start, place of the rule, end), in that order, found through the index."""
+def blocks(texts: list[str], most: int) -> Iterator[range]:
+    """Places of texts in runs of `most` code points or fewer; a longer text is a run of its own."""
+    begin, held = 0, 0
+    for i, t in enumerate(texts):
+        if i > begin and held + len(t) > most:
+            yield range(begin, i)
+            begin, held = i, 0
+        held += len(t)
+    if begin < len(texts):
+        yield range(begin, len(texts))
+
+
+def scan(texts: list[str | None], rules: tuple[Rule, ...] = RULES, most: int = 1 << 18) -> list[list[tuple[int, int, int]]]:
+    """Per text its spans (start, place of the rule, end), in that order, found through the index.
+
+    Whole texts are indexed in blocks of most code points, so what is held besides them doesn't grow with their number.
+    """
     texts = ["" if t is None else t for t in texts]
     queries = [trigram_query(r.pattern, re.ASCII | (re.IGNORECASE if r.any_case else 0)) for r in rules]
+    patterns = [_fast(r) for r in rules]
     index = TrigramIndex(set().union(*map(trigrams_of, queries)))
-    index.fill([t.encode("utf-8", "surrogatepass") for t in texts])
     found: list[list[tuple[int, int, int]]] = [[] for _ in texts]
-    for k, (rule, query) in enumerate(zip(rules, queries, strict=True)):
-        pattern = _fast(rule)
-        for i in index.candidates(query).tolist():
-            if spans := matches(rule, pattern, texts[i]):
-                found[i] += [(s, k, e) for s, e in spans]
+    for block in blocks(texts, most):
+        index.fill([texts[i].encode("utf-8", "surrogatepass") for i in block])
+        for k, (rule, pattern, query) in enumerate(zip(rules, patterns, queries, strict=True)):
+            for at in index.candidates(query).tolist():
+                i = block[at]
+                if spans := matches(rule, pattern, texts[i]):
+                    found[i] += [(s, k, e) for s, e in spans]
     return [sorted(x) for x in found]
 
 

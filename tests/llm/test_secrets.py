@@ -1,4 +1,5 @@
 import re
+import tracemalloc
 from hashlib import sha256
 
 import numpy as np
@@ -87,3 +88,24 @@ def test_logins_of_any_length_are_found_and_masked():
     for url, spans in zip(urls, secrets.scan([f"see {u} there" for u in urls]), strict=True):
         assert (4, place, 4 + len(url)) in spans
         assert secrets.redact(f"see {url} there", spans) == "see [SECRET] there"
+
+
+@pytest.mark.parametrize("most", [0, 1, 300, 1 << 18])
+def test_blocks_change_no_span(most):
+    texts = [*TEXTS, None, *TEXTS[::-1]]
+    names = [r.kind for r in secrets.RULES]
+    for t, spans in zip(texts, secrets.scan(texts, most=most), strict=True):
+        assert [x for x in (f"{names[k]}:{s}:{e}" for s, k, e in spans) if x.split(":")[0] in ("assign", "access", "hex")] == plain(t)
+    assert [i for b in secrets.blocks([t or "" for t in texts], most) for i in b] == list(range(len(texts)))
+
+
+def test_memory_of_a_scan_does_not_grow_with_the_number_of_texts():
+    texts = [f"{i} {KEY} " + "no secret here " * 270 for i in range(4000)]  # 16 MB; the index of all of them took 100 MB and more
+    tracemalloc.start()
+    try:
+        found = secrets.scan(texts)
+        held = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert len(found) == 4000 and all(len(x) == 1 for x in found)
+    assert held < 16e6
