@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+import ctypes
+import functools
 import io
 import os
 import uuid
 import zipfile
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -79,3 +83,21 @@ def dealt_join(rows: DataFrame, names: DataFrame, keys: list[str], named: list[s
 
 def utf8(text: str | None) -> bytes:
     return b"" if text is None else text.encode("utf-8", "surrogatepass")
+
+
+def give_back() -> None:
+    """Return memory that is free to the system, as far as the allocators here can."""
+    pa.default_memory_pool().release_unused()
+    if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):  # glibc
+        trim(0)
+
+
+def giving_back(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """run, a function of a partition's batches, with give_back at its end: Python workers live on and would keep what their largest batch took."""
+
+    @functools.wraps(run)
+    def ran(batches):
+        yield from run(batches)
+        give_back()
+
+    return ran

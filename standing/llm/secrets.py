@@ -18,7 +18,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship_package
+from .common import giving_back, ship_package
 
 try:  # the parser moved into the package re
     from re import _parser as sre
@@ -292,6 +292,7 @@ def find_secrets(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     ship_package(docs.sparkSession)
     names = [r.kind for r in rules]
 
+    @giving_back
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in frames:
             texts = [None if not isinstance(t, str) else t for t in frame["text"]]
@@ -324,15 +325,18 @@ def masked(docs: DataFrame, *, text_col: str = "text", length_col: str = "n_char
     ship_package(docs.sparkSession)
 
     @F.pandas_udf("string")
-    def clean(texts: pd.Series) -> pd.Series:
-        own = [t if isinstance(t, str) else None for t in texts]
-        return pd.Series([redact(t, spans, mark) if spans else t for t, spans in zip(own, scan(own, rules), strict=True)], dtype=object)
+    @giving_back
+    def clean(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        for texts in batches:
+            own = [t if isinstance(t, str) else None for t in texts]
+            yield pd.Series([redact(t, spans, mark) if spans else None for t, spans in zip(own, scan(own, rules), strict=True)], dtype=object)
 
     name = "_clean"
     while name in docs.columns:
         name += "_"
+    # Python gives back masked texts only; of all others the JVM has the text.
     changed = docs.withColumn(name, clean(F.col(text_col)))
-    columns = {text_col: F.col(name)}
+    columns = {text_col: F.coalesce(F.col(name), F.col(text_col))}
     if length_col in docs.columns:
-        columns[length_col] = F.when(~F.col(name).eqNullSafe(F.col(text_col)), F.length(name).cast(docs.schema[length_col].dataType)).otherwise(F.col(length_col))
+        columns[length_col] = F.when(F.col(name) != F.col(text_col), F.length(name).cast(docs.schema[length_col].dataType)).otherwise(F.col(length_col))
     return changed.select(*[columns.get(c, F.col(c)).alias(c) for c in docs.columns])

@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import dealt_join, drop_at_end, remove, ship_package, utf8, work_path, written
+from .common import dealt_join, drop_at_end, giving_back, remove, ship_package, utf8, work_path, written
 
 SEED = 42
 BITS = 64
@@ -175,6 +175,7 @@ def fingerprints(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     """doc_id and print (a signed 64-bit number) of whole texts."""
     ship_package(docs.sparkSession)
 
+    @giving_back
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in frames:
             made = np.fromiter((fingerprint(t, width) for t in frame["text"]), np.uint64, len(frame))

@@ -24,7 +24,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship_package, written
+from .common import giving_back, ship_package, written
 
 #: Least evidence for a feature: with hundreds of thousands of them, some with less turn up by chance.
 EVIDENCE = 16.0
@@ -314,8 +314,10 @@ def classify(docs: DataFrame, chain: Chain, *, id_col: str = "doc_id", text_col:
     if keep_columns:
         # Python sees the texts only and gives back one flag each; the rows stay in the JVM.
         @F.pandas_udf("boolean")
-        def clean(texts: pd.Series) -> pd.Series:
-            return pd.Series([score(t)[-1] < least for t in texts], dtype=bool)
+        @giving_back
+        def clean(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+            for texts in batches:
+                yield pd.Series([score(t)[-1] < least for t in texts], dtype=bool)
 
         return docs.where(clean(F.col(text_col)))
 

@@ -8,7 +8,7 @@ from fixtures import clashing, documents, odd_texts
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from standing.llm import secrets
+from standing.llm import common, secrets
 
 KEY = "AKIA" + "ABCD1234EFGH5678"
 TEXTS = [
@@ -77,6 +77,19 @@ def test_masking(spark):
     assert secrets.find_secrets(df.limit(0)).count() == 0
 
 
+def test_masking_leaves_other_lengths_and_takes_any_mark(spark):
+    df = spark.createDataFrame([(0, KEY, 3), (1, KEY, None), (2, "clean", 3), (3, "clean", None), (4, None, 3), (5, f"{KEY} " * 3, 3), (6, KEY, 3)], "doc_id long, text string, n_chars long")
+    assert {r["doc_id"]: (r["text"], r["n_chars"]) for r in secrets.masked(df, mark="").collect()} == {0: ("", 0), 1: ("", 0), 2: ("clean", 3), 3: ("clean", None), 4: (None, 3), 5: ("   ", 3), 6: ("", 0)}
+    assert {r["n_chars"] for r in secrets.masked(df.where("doc_id = 0"), mark=KEY).collect()} == {3}
+
+
+def test_memory_is_given_back_after_the_last_batch(monkeypatch):
+    seen = []
+    monkeypatch.setattr(common, "give_back", lambda: seen.append("given back"))
+    assert list(common.giving_back(lambda batches: (seen.append(x) or -x for x in batches))(iter([1, 2]))) == [-1, -2]
+    assert seen == [1, 2, "given back"]
+
+
 @pytest.mark.parametrize("spans, want", [([], "abcdef"), ([(0, 0, 2), (1, 1, 3)], "*def"), ([(0, 0, 1), (5, 0, 6)], "*bcde*")])
 def test_redaction(spans, want):
     assert secrets.redact("abcdef", spans, "*") == want
